@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators.compact_index import build_compact_index
 from ..operators.stab import active_metacells
-from . import workloads
+from . import around, workloads  # noqa: F401  around registers its queries on import
 from .workloads import kept
 
 
