@@ -4,7 +4,8 @@
     spark.read.format("rawvolume").option("path", p).option("nx", 65)... .load()
 
 A partition is a slab of whole block layers with one halo plane, so that every block of
-a slab has all its vertices in one task. Filters on z become the slabs that are read.
+a slab has all its vertices in one task. The options zmin and zmax limit the planes that
+are read; "rawvolume_pushdown" takes the limits from filters on z.
 The file has to be reachable by executors under its path.
 """
 
@@ -36,6 +37,17 @@ class RawVolume(DataSource):
         return RawVolumeReader(self.options)
 
 
+class RawVolumePushdown(RawVolume):
+    """The same with filters on z pushed to the slabs; needs spark.sql.python.filterPushdown.enabled."""
+
+    @classmethod
+    def name(cls) -> str:
+        return "rawvolume_pushdown"
+
+    def reader(self, schema):
+        return PushdownReader(self.options)
+
+
 class RawVolumeReader(DataSourceReader):
     def __init__(self, options):
         self.path = options["path"].removeprefix("file://")
@@ -43,17 +55,7 @@ class RawVolumeReader(DataSourceReader):
         self.width, self.step = int(options.get("width", 1)), int(options.get("step", 0))
         self.layer = int(options.get("side", 8)) * int(options.get("layers", 1))
         self.halo = options.get("halo", "true") == "true"
-        self.low, self.high = 0, self.nz - 1
-
-    def pushFilters(self, filters):
-        for f in filters:
-            if getattr(f, "attribute", None) == ("z",) and isinstance(f, (EqualTo, GreaterThan, GreaterThanOrEqual, LessThan, LessThanOrEqual)):
-                v = f.value
-                if isinstance(f, (EqualTo, GreaterThan, GreaterThanOrEqual)):
-                    self.low = max(self.low, v + isinstance(f, GreaterThan))
-                if isinstance(f, (EqualTo, LessThan, LessThanOrEqual)):
-                    self.high = min(self.high, v - isinstance(f, LessThan))
-            yield f  # planes are skipped here, the exact test stays with Spark
+        self.low, self.high = int(options.get("zmin", 0)), int(options.get("zmax", self.nz - 1))
 
     def partitions(self):
         out, z, n = [], 0, 0
@@ -79,6 +81,18 @@ class RawVolumeReader(DataSourceReader):
                 yield pa.RecordBatch.from_arrays([full(self.step), full(part.slab), pa.array(x.astype(np.int32)), pa.array(y.astype(np.int32)), full(z), pa.array(v)], names=["step", "slab", "x", "y", "z", "v"])
 
 
+class PushdownReader(RawVolumeReader):
+    def pushFilters(self, filters):
+        for f in filters:
+            if getattr(f, "attribute", None) == ("z",) and isinstance(f, (EqualTo, GreaterThan, GreaterThanOrEqual, LessThan, LessThanOrEqual)):
+                v = f.value
+                if isinstance(f, (EqualTo, GreaterThan, GreaterThanOrEqual)):
+                    self.low = max(self.low, v + isinstance(f, GreaterThan))
+                if isinstance(f, (EqualTo, LessThan, LessThanOrEqual)):
+                    self.high = min(self.high, v - isinstance(f, LessThan))
+            yield f  # planes are skipped here, the exact test stays with Spark
+
+
 def write_rawvolume(path: str, values, width: int) -> None:
     """values: integers, x fastest."""
     import numpy as np

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 def write_mesh_text(mesh: DataFrame, path: str) -> None:
     """One line a triangle: its three points, nine numbers; a folder of text files."""
-    cols = [F.format_number(F.col(f"{a}{k}"), "0.######") for k in range(3) for a in "xyz"]
+    cols = [F.round(F.col(f"{a}{k}"), 6).cast("string") for k in range(3) for a in "xyz"]
     mesh.select(F.concat_ws(" ", *cols).alias("value")).write.mode("overwrite").text(path)
 
 

@@ -58,8 +58,8 @@ def distinct_events(events: DataFrame, delay: str = "1 day") -> DataFrame:
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def running_extent(events: DataFrame, delay: str = "1 day") -> DataFrame:
-    """user_id, vmin, vmax, emitted only when a user's interval grows (arbitrary state, kept until the user is idle)."""
+def running_extent(events: DataFrame, delay: str = "1 day", idle_ms: int = 86_400_000) -> DataFrame:
+    """user_id, vmin, vmax, emitted only when a user's interval grows; the state goes when the watermark has passed a user by idle_ms."""
     import pandas as pd
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -76,7 +76,7 @@ def running_extent(events: DataFrame, delay: str = "1 day") -> DataFrame:
         if (low, high) != before:
             state.update((low, high))
             yield pd.DataFrame({"user_id": [key[0]], "vmin": [low], "vmax": [high]})
-        state.setTimeoutDuration(86_400_000)
+        state.setTimeoutTimestamp(state.getCurrentWatermarkMs() + idle_ms)
 
     d = _cents(events).withWatermark("ts", delay)
-    return d.groupBy("user_id").applyInPandasWithState(step, "user_id long, vmin long, vmax long", "low long, high long", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return d.groupBy("user_id").applyInPandasWithState(step, "user_id long, vmin long, vmax long", "low long, high long", "append", GroupStateTimeout.EventTimeTimeout)
