@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..shared import global_position
+from ..shared import global_position, running_totals
 
 
 def endpoint_values(iv: DataFrame, by: Sequence[str] = ()) -> DataFrame:
@@ -55,19 +55,13 @@ def regime(iv: DataFrame, approximate: bool = False) -> DataFrame:
 def active_curve(iv: DataFrame) -> DataFrame:
     """(lam, active) for every endpoint: intervals begun minus intervals ended before it.
 
-    Events are summed for each value first; the running sum over values goes through
-    ranges of the order, so only one row for each range meets in the offsets.
+    Events are summed for each value first, then run along the order of values.
     """
     begun = iv.groupBy(F.col("vmin").alias("v")).agg(F.count(F.lit(1)).alias("begin")).withColumn("end", F.lit(0).cast("long"))
     ended = iv.groupBy(F.col("vmax").alias("v")).agg(F.count(F.lit(1)).alias("end")).withColumn("begin", F.lit(0).cast("long"))
     events = begun.unionByName(ended).groupBy("v").agg(F.sum("begin").alias("begin"), F.sum("end").alias("end"))
-    placed = global_position(events, [F.col("v")], "pos").withColumn("chunk", F.expr("pos div 4096"))
-    along = Window.partitionBy("chunk").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
-    inner = placed.withColumn("b", F.sum("begin").over(along)).withColumn("e", F.sum("end").over(along))
-    sums = placed.groupBy("chunk").agg(F.sum("begin").alias("tb"), F.sum("end").alias("te"))
-    before = sums.alias("x").join(sums.alias("y"), F.col("y.chunk") < F.col("x.chunk"), "left").groupBy("x.chunk").agg(F.coalesce(F.sum("y.tb"), F.lit(0)).alias("pb"), F.coalesce(F.sum("y.te"), F.lit(0)).alias("pe"))
-    out = inner.join(F.broadcast(before) if placed.sparkSession.conf.get("spark.sql.autoBroadcastJoinThreshold") != "-1" else before, "chunk")
-    return out.select(F.col("v").alias("lam"), (F.col("b") + F.col("pb") - F.col("e") + F.col("end") - F.col("pe")).alias("active"))
+    sums = running_totals(events, [F.col("v")], {"begun": "begin", "ended": "end"})
+    return sums.select(F.col("v").alias("lam"), (F.col("begun") - F.col("ended") + F.col("end")).alias("active"))
 
 
 def active(iv: DataFrame, lam, strict: bool = False) -> DataFrame:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import trees
 from ..operators import blocks, compact_index, measures, mesh, spanspace, stripe
-from ..shared import materialise
+from ..shared import materialise, running_totals
 from ..sources import datasets as D
 from ..sources import store
 from ..streaming import intervals as streams
@@ -63,23 +63,12 @@ def overlap_counts(spark: SparkSession, sf: str) -> DataFrame:
     ends = materialise(spanspace.endpoint_values(iv).withColumnRenamed("v", "lam"), "ends")
     curve = spanspace.active_curve(iv)  # active(v) = begun(v) - ended before v
     begun = iv.groupBy(F.col("vmin").alias("lam")).agg(F.count(F.lit(1)).alias("b"))
-    total = global_running(ends.join(begun, "lam", "left").na.fill(0, ["b"]), "lam", "b", "begun")
+    total = running_totals(ends.join(begun, "lam", "left").na.fill(0, ["b"]), [F.col("lam")], {"begun": "b"})
     both = materialise(total.join(curve, "lam").select("lam", "begun", (F.col("begun") - F.col("active")).alias("ended")), "both")
     lo, hi = both.select(F.col("lam").alias("vmin"), "ended"), both.select(F.col("lam").alias("vmax"), "begun")
     return iv.join(lo, "vmin").join(hi, "vmax").select("mc_id", (F.col("begun") - F.col("ended") - 1).alias("overlaps"))
 
 
-def global_running(df: DataFrame, order: str, value: str, name: str) -> DataFrame:
-    """Running sum over a total order in two steps: inside chunks of positions, then over the chunks' sums."""
-    from ..shared import global_position
-
-    at = global_position(df, [F.col(order)], "__p").withColumn("__c", F.expr("__p div 4096"))
-    along = Window.partitionBy("__c").orderBy("__p").rowsBetween(Window.unboundedPreceding, 0)
-    sums = at.groupBy("__c").agg(F.sum(value).alias("__t"))
-    before = sums.alias("x").join(sums.alias("y"), F.col("y.__c") < F.col("x.__c"), "left").groupBy("x.__c").agg(F.coalesce(F.sum("y.__t"), F.lit(0)).alias("__b"))
-    return at.withColumn("__s", F.sum(value).over(along)).join(before, "__c").withColumn(name, F.col("__s") + F.col("__b")).drop("__p", "__c", "__s", "__b")
-
-
 @register("overlap_pairs_doc_len", f"WITH {S.iv('doc_len')} SELECT x.mc_id AS a, y.mc_id AS b FROM iv x JOIN iv y ON x.vmin <= y.vmax AND y.vmin <= x.vmax AND x.mc_id < y.mc_id")
 def overlap_pairs(spark: SparkSession, sf: str) -> DataFrame:
     """Pairs of overlapping groups, of a relation whose size is that of languages and sources."""

@@ -6,7 +6,7 @@ import tempfile
 import uuid
 from itertools import accumulate
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 _LOCAL: dict[str, str] = {}
@@ -54,6 +54,24 @@ def global_position(df: DataFrame, order: list[Column], name: str = "pos", parts
     return ranged.withColumn(name, (F.element_at(table.cast("map<bigint,bigint>"), part) + inside).cast("long")).drop("__at")
 
 
+def running_totals(df: DataFrame, order: list[Column], totals: dict[str, str], parts: int | None = None) -> DataFrame:
+    """df with running sums over a total order: totals maps a new name to the column that is summed.
+
+    A range partition fixes who stands before whom; the sums of the partitions (one row
+    each, on the driver) are the offsets, and windows stay inside a partition.
+    """
+    n = parts or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    ranged = materialise(df.repartitionByRange(n, *order).withColumn("__part", F.spark_partition_id()), "ranged")
+    sums = sorted(tuple(r) for r in ranged.groupBy("__part").agg(*[F.sum(v) for v in totals.values()]).collect())
+    out = ranged
+    for i, (name, value) in enumerate(totals.items(), 1):
+        before = dict(zip([r[0] for r in sums], accumulate([r[i] or 0 for r in sums], initial=0)))
+        table = F.create_map(*[F.lit(x) for p, o in before.items() for x in (p, o)]) if before else F.create_map(F.lit(0), F.lit(0))
+        along = Window.partitionBy("__part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+        out = out.withColumn(name, (F.sum(value).over(along) + F.element_at(table, F.col("__part"))).cast("long"))
+    return out.drop("__part")
+
+
 def maybe_broadcast(df: DataFrame, rows: int | None = None) -> DataFrame:
     """broadcast(df) if a count says that it is small, else df as it is."""
     n = df.limit(SMALL + 1).count() if rows is None else rows
