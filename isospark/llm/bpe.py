@@ -54,7 +54,7 @@ def byte_letters() -> list[str]:
 
 
 class Transducer:
-    def __init__(self, path: str, chunk: int = 2048, remembered: int = 600_000):
+    def __init__(self, path: str, chunk: int = 2048, remembered: int = 300_000):
         spec = json.load(open(path, encoding="utf-8"))
         letters = byte_letters()
         self.byte_of = {c: b for b, c in enumerate(letters)}

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 #: A word, as the contracts state it: no space and none of the code points 9 to 13.
 WORD = r"[^\x20\x09-\x0D]+"
+ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 _LOCAL: dict[str, str] = {}
 
 
@@ -35,7 +36,12 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write df to the shared folder and read it back: cuts the lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(ARROW_ROWS)
+    try:  # rows hold whole texts: smaller Arrow batches keep workers small
+        spark.conf.set(ARROW_ROWS, str(min(1024, int(before)) if int(before) > 0 else 1024))
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(ARROW_ROWS, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -57,7 +63,7 @@ class WordHashes(dict):
     """128-bit hash of each word, kept for words seen before (up to a bound)."""
 
     def __missing__(self, word: bytes) -> bytes:
-        if len(self) > 400_000:
+        if len(self) > 150_000:
             self.clear()
         got = self[word] = xxhash.xxh3_128_digest(word)
         return got

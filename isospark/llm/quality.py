@@ -77,9 +77,11 @@ def measure(docs: DataFrame, text_col: str = "text", names: list[str] | None = N
 
     def run(batches):
         known = WordHashes()
-        for batch in batches:
-            got = np.array([counts_of(x, known) for x in batch.column(at).to_pylist()], dtype=np.int64).reshape(-1, len(names))
-            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(got[:, i]) for i in range(len(names)))], names=[*batch.schema.names, *names])
+        for whole in batches:
+            # few texts at a time as Python strings: long texts make large batches
+            for batch in (whole.slice(i, 256) for i in range(0, whole.num_rows, 256)):
+                got = np.array([counts_of(x, known) for x in batch.column(at).to_pylist()], dtype=np.int64).reshape(-1, len(names))
+                yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(got[:, i]) for i in range(len(names)))], names=[*batch.schema.names, *names])
 
     return docs.mapInArrow(run, schema)
 
