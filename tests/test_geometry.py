@@ -159,3 +159,27 @@ def test_rawvolume(spark, sf, tmp_path):
     finally:
         spark.conf.unset("spark.sql.python.filterPushdown.enabled")
     assert read.select("slab").distinct().count() == 4
+
+
+def test_whole_pipeline_and_phases(spark, sf):
+    from isospark.functions.aggregates import front_shade, mesh_volume
+    from isospark.operators import compact_index, stripe
+    from isospark.operators.isosurface import isosurface, timed_isosurface
+    from isospark.shared import materialise
+
+    mc = blocks.drop_constant(D.ship_metacells(spark, sf))
+    disks = stripe.stripe(mc.select("mc_id", "vmin", "vmax"), 4).select("mc_id", "disk")
+    store = materialise(mc.join(disks, "mc_id"), "store")
+    key = lambda d: sorted((r.px, r.py, r.depth, r.mc_id, r.cell, r.tri) for r in d.collect())
+    local = isosurface(store, D.SHIP_CUBE, 90, cam=CAMERA, p=4)
+    index = compact_index.build_compact_index(store)
+    assert key(local) == key(isosurface(index, D.SHIP_CUBE, 90, cam=CAMERA)) != []
+    assert isosurface(store, D.SHIP_CUBE, 90, "cells").count() <= isosurface(store, D.SHIP_CUBE, 90, "mesh").count()
+    r = timed_isosurface(store, D.SHIP_CUBE, 90, CAMERA, p=4, serial_seconds=1.0)
+    assert {"retrieval", "triangulation", "rendering", "compositing", "total", "mtri_s", "speedup"} <= r.keys() and r["triangles"] > 0
+    m, _, _ = surface(spark, "sphere")
+    corners = [f"{a}{k}" for k in range(3) for a in "xyz"]
+    v = m.groupBy("mc_id").agg(mesh_volume(*corners).alias("v")).agg(F.sum("v")).first()[0]
+    assert v == pytest.approx(mesh.mesh_measures(m).first().volume)
+    frags = raster.fragments(isosurface(store, D.SHIP_CUBE, 90, "mesh"), CAMERA)
+    assert frags.groupBy("px", "py").agg(front_shade("depth", "shade").alias("s")).count() == local.count()
