@@ -10,13 +10,15 @@ stops (early termination).
 
 Candidates. Equal documents (same words) become one representative first, by counting
 digests. The registers are cut into bands; representatives with an equal band meet in a
-bucket. No bucket emits all its pairs: in each round, every class that a bucket holds
-names one hub, and the hubs are compared with the members of other classes. Rounds go on
-until each bucket holds one class, or all members outside its largest class have been
-hubs; so a bucket of n similar texts costs n comparisons, and none is left out for size.
+bucket. A bucket has a few hubs, the leaders of its hashed parts in the order of how many
+documents their own buckets hold, which puts the text that copies were made from before
+its copies; every member is compared with the hubs. Where a bucket then still holds
+different classes, small buckets (a fixed bound) compare all members of different
+classes, and larger ones take further hubs, which are compared with the members outside
+the largest class. So a bucket costs a fixed number of comparisons for each member.
 
 Verification. A pair whose registers agree on less than `floor` of the places is
-no candidate (six standard errors below the threshold); the others are compared by their
+no candidate (over five standard errors below the threshold); the others are compared by their
 texts: a link is an exact probability Jaccard or an exact set Jaccard of at least the
 threshold. Only texts of documents that share a bucket are moved, once.
 
@@ -103,7 +105,7 @@ def sketch_table(docs: DataFrame, words: int = WORDS, bands: int = BANDS, rows:
 
     def run(batches):
         known = WordHashes()
-        for batch in batches:
+        for batch in (whole.slice(i, 512) for whole in batches for i in range(0, whole.num_rows, 512)):
             texts, begin = batch.column(1).to_pylist(), 0
             while begin < len(texts):
                 rows_at, lists, n = [], [], 0
@@ -201,51 +203,57 @@ def components(edges: DataFrame) -> DataFrame:
             return label.select(F.col("a").alias("doc_id"), F.col("l").alias("class_id"))
 
 
-def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, floor: float = 0.55) -> DataFrame:
+def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, floor: float = 0.6, small: int = 8, hubs: int = 3) -> DataFrame:
     """doc_id, class_id (least id of the class), class_size, links (verified links of its representative), for each row of docs."""
     d = picked(docs, doc_id=id_col, text=text_col).withColumn("doc_id", F.col("doc_id").cast("long"))
     sk = materialise(sketch_table(d.where("doc_id is not null"), words, bands, rows), "sketches")
-    same = sk.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"))
-    member = materialise(sk.select("doc_id", "d1", "d2").join(same, ["d1", "d2"]).select("doc_id", "rep").distinct(), "members")
-    reps = member.where("doc_id = rep").select("doc_id").distinct()
-    rep_sk = sk.join(reps, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    buckets = rep_sk.select("doc_id", F.posexplode("bands").alias("band", "key"))
-    shared = buckets.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("hub")).where("n > 1")
-    shared = materialise(buckets.join(shared, ["band", "key"]).select("band", "key", "doc_id", "hub"), "buckets")
-    asked = materialise(shared.select("doc_id").distinct(), "asked")
-    texts = materialise(d.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
-    few = materialise(sk.select("doc_id", "sketch").join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "few")
-
-    # First round: the least id of each bucket is its hub.
-    pairs = shared.where("doc_id <> hub").select(F.col("hub").alias("a"), F.col("doc_id").alias("b")).distinct()
-    links = materialise(verify(pairs, texts, few, words, threshold, floor), "verified")
-    tried = shared.select("band", "key", "hub").distinct()
-    all_links, tested = [links], [materialise(tried, "tried")]
-    while True:
-        edges = all_links[0]
-        for more in all_links[1:]:
-            edges = edges.unionByName(more)
-        classes = components(edges)
-        held = shared.select("band", "key", "doc_id").join(classes, "doc_id", "left").select("band", "key", "doc_id", F.coalesce("class_id", "doc_id").alias("c"))
-        mixed_up = held.groupBy("band", "key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("band", "key")
-        held = materialise(held.join(mixed_up, ["band", "key"], "left_semi"), "held")
-        done = tested[0]
-        for more in tested[1:]:
-            done = done.unionByName(more)
-        sizes = held.groupBy("band", "key", "c").agg(F.count(F.lit(1)).alias("size"))
-        largest = sizes.groupBy("band", "key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"))
-        fresh = held.join(done.withColumnRenamed("hub", "doc_id"), ["band", "key", "doc_id"], "left_anti").join(largest, ["band", "key"]).where("c <> largest")
-        hubs = materialise(fresh.groupBy("band", "key", "c").agg(F.min("doc_id").alias("hub")), "hubs")
-        if hubs.isEmpty():
-            break
-        pairs = hubs.join(held.select("band", "key", "doc_id", F.col("c").alias("other")), ["band", "key"]).where("c <> other")
-        pairs = pairs.select(F.least("hub", "doc_id").alias("a"), F.greatest("hub", "doc_id").alias("b")).distinct()
-        all_links.append(materialise(verify(pairs, texts, few, words, threshold, floor), "verified"))
-        tested.append(hubs.select("band", "key", "hub"))
-    degree = edges.distinct().select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count(F.lit(1)).alias("links"))
-    known = member.join(classes.withColumnRenamed("doc_id", "rep"), "rep", "left").join(degree, "rep", "left")
-    known = known.groupBy("doc_id").agg(F.min(F.coalesce("class_id", "rep")).alias("class_id"), F.max(F.coalesce("links", F.lit(0).cast("long"))).alias("links"))
-    sizes = known.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size"))
-    known = known.join(sizes, "class_id")
-    out = d.select("doc_id").join(known, "doc_id", "left")
+    reps = materialise(sk.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "sketch", "bands")).alias("r")).select("d1", "d2", F.col("r.doc_id").alias("rep"), "r.sketch", "r.bands"), "reps")
+    buckets = reps.select(F.col("rep").alias("doc_id"), F.posexplode("bands").alias("band", "key"))
+    sizes = materialise(buckets.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "sizes")
+    shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
+    # How many documents the buckets of a document hold: the text that copies were made from leads its copies.
+    asked = materialise(shared.groupBy("doc_id").agg(F.sum("n").alias("pop")), "asked")
+    shared = materialise(shared.join(asked, "doc_id"), "buckets")
+    texts = materialise(d.join(asked.select("doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
+    few = materialise(reps.select(F.col("rep").alias("doc_id"), "sketch").join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "few")
+
+    def leaders(members: DataFrame, seed: int) -> DataFrame:
+        """The leading member of each of `hubs` hashed parts of a bucket, its overall leader among them."""
+        lead = F.max(F.struct("pop", (-F.col("doc_id")).alias("neg")))
+        part = F.pmod(F.hash("doc_id", F.lit(seed)), F.lit(hubs))
+        return members.groupBy("band", "key", part.alias("part")).agg(lead.alias("lead")).select("band", "key", (-F.col("lead.neg")).alias("hub"))
+
+    def pairs_of(found: DataFrame) -> DataFrame:
+        return found.select(F.least("hub", "doc_id").alias("a"), F.greatest("hub", "doc_id").alias("b")).where("a <> b").distinct()
+
+    first = materialise(leaders(shared, 0), "hubs")
+    compared = materialise(pairs_of(shared.join(first, ["band", "key"])), "compared")
+    edges = materialise(verify(compared, texts, few, words, threshold, floor), "verified")
+
+    # Second round, where a bucket still holds documents of different classes. Two steps of
+    # least ids stand in for the classes here: they only spare comparisons.
+    both = edges.select("a", "b").union(edges.select("b", "a"))
+    near = materialise(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("l")), "near")
+    far = near.join(near.select(F.col("a").alias("l"), F.col("l").alias("c")), "l").select(F.col("a").alias("doc_id"), F.least("l", "c").alias("c"))
+    held = materialise(shared.join(far, "doc_id", "left").withColumn("c", F.coalesce("c", "doc_id")), "held")
+    count = held.groupBy("band", "key", "c").agg(F.count(F.lit(1)).alias("size"))
+    top = count.groupBy("band", "key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
+    mixed_up = materialise(held.join(materialise(top, "top"), ["band", "key"]), "mixed")
+    outside = mixed_up.where("c <> largest").select("band", "key", "n", "doc_id", "c")
+    every = outside.where(F.col("n") <= small).select("band", "key", F.col("doc_id").alias("hub"), F.col("c").alias("hub_c"))
+    tight = mixed_up.where(F.col("n") <= small).join(every, ["band", "key"]).where("c <> hub_c")
+    more = leaders(mixed_up.where(F.col("n") > small), 1)
+    wide = outside.where(F.col("n") > small).join(more, ["band", "key"])
+    pairs = pairs_of(tight.select("hub", "doc_id").unionByName(wide.select("hub", "doc_id"))).join(compared, ["a", "b"], "left_anti")
+    edges = materialise(edges.unionByName(verify(pairs, texts, few, words, threshold, floor)).distinct(), "verified")
+
+    classes = components(edges).withColumnRenamed("doc_id", "rep")
+    degree = edges.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count(F.lit(1)).alias("links"))
+    known = reps.select("d1", "d2", "rep").join(classes, "rep", "left").join(degree, "rep", "left")
+    known = materialise(known.select("d1", "d2", F.coalesce("class_id", "rep").alias("class_id"), F.coalesce("links", F.lit(0).cast("long")).alias("links")), "known")
+    named = sk.select("doc_id", "d1", "d2").join(known, ["d1", "d2"]).groupBy("doc_id").agg(F.min("class_id").alias("class_id"), F.max("links").alias("links"))
+    named = materialise(named, "named")
+    total = materialise(named.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size")), "sizes")
+    named = materialise(named.join(total, "class_id"), "named")
+    out = d.select("doc_id").join(named, "doc_id", "left")
     return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"), F.coalesce("links", F.lit(0).cast("long")).alias("links"))
