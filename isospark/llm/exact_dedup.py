@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import picked
+from .common import materialise, picked
 
 
 def winners(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", salts: int = 16) -> DataFrame:
@@ -43,6 +43,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         .withColumn("group_size", F.when(F.col("texts") > 1, F.raise_error(F.lit("two texts share both digests")).cast("long")).otherwise(F.col("group_size")))
         .drop("texts")
     )
+    by_digest = materialise(by_digest, "winners")  # a table of its own, so that the join below may split a digest with very many rows
     text = F.coalesce("text", F.lit(""))
     d = picked(docs, doc_id=id_col, text=text_col).select("doc_id", F.unhex(F.sha2(text, 256)).alias("digest"), F.md5(text).alias("second"))
     return d.join(by_digest, ["digest", "second"]).select("doc_id", "digest", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"))
