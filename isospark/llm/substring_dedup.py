@@ -89,7 +89,7 @@ def batches_of(texts: list[str | None]):
 def block_table(docs: DataFrame, window: int) -> DataFrame:
     def run(batches):
         h = Hasher(window)
-        for batch in batches:
+        for batch in (whole.slice(i, 512) for whole in batches for i in range(0, whole.num_rows, 512)):
             ids = batch.column(0).to_numpy(zero_copy_only=False)
             for begin, words in batches_of(batch.column(1).to_pylist()):
                 if (got := h.blocks(words)) is not None:
@@ -137,6 +137,7 @@ def substring_dedup(docs: DataFrame, window: int = 50, id_col: str = "doc_id", t
     same = blocks.groupBy("anchor", "sign").agg(F.min("doc_id").alias("holder"), F.max("doc_id").alias("last"))
     forms = same.groupBy("anchor").agg(F.count(F.lit(1)).alias("forms"))
     told = same.join(forms, "anchor").where((F.col("last") > F.col("holder")) | (F.col("forms") > 1))
+    told = materialise(told, "told")  # a table of its own, so that the join may split an anchor with very many rows
     marks = blocks.join(told, ["anchor", "sign"]).where((F.col("doc_id") > F.col("holder")) | (F.col("forms") > 1))
     marks = materialise(marks.select("doc_id", "first", "n", (F.col("doc_id") > F.col("holder")).alias("gone")), "marks")
     gone = marks.where("gone").groupBy("doc_id").agg(F.collect_list(F.struct("first", "n")).alias("blocks"))
