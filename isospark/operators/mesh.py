@@ -81,53 +81,66 @@ def triangulate(mc: DataFrame, spec: GridSpec, lam, engine: str = "columns") ->
 
 
 def _triangulate_arrow(mc: DataFrame, spec: GridSpec, lam) -> DataFrame:
-    """The same mesh, whole blocks at a time in numpy: the fast engine for dense blocks."""
+    """The same mesh, many blocks at a time in numpy: the fast engine for dense blocks."""
     keys = _keys(mc)
     lengths = np.array([len(t) for t in cube_cases()])
     flat = np.array([t for tris in cube_cases() for t in tris], dtype=np.int64).reshape(-1, 3)
     begin = np.cumsum(lengths) - lengths
     corner, edge = np.array(CORNERS), np.array(EDGES)
     side, nx, ny = spec.side, spec.nx, spec.ny
+    need = [*keys, "mc_id", "bx", "by", "bz", "lx", "ly", "lz", "values"]
 
-    def block(values, bx, by, bz, lx, ly, lz):
-        v = np.array(values, dtype=float).reshape(lz, ly, lx)
-        cut = [v[c[2] : lz - 1 + c[2], c[1] : ly - 1 + c[1], c[0] : lx - 1 + c[0]] for c in CORNERS]
-        case = sum((x >= lam).astype(np.int64) << i for i, x in enumerate(cut))
-        case = np.where(np.isnan(sum(cut)), 0, case).ravel()
-        cells = np.flatnonzero(lengths[case])
-        n = lengths[case[cells]]
-        owner = np.repeat(np.arange(len(cells)), n)
-        tri = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        tris = flat[begin[case[cells[owner]]] + tri]
-        z, r = np.divmod(cells[owner], (lx - 1) * (ly - 1))
+    def stack(v, bx, by, bz):
+        """All blocks of one shape at once: v is (block, z, y, x)."""
+        n, lz, ly, lx = v.shape
+        cut = [v[:, c[2] : lz - 1 + c[2], c[1] : ly - 1 + c[1], c[0] : lx - 1 + c[0]] for c in CORNERS]
+        case = np.zeros(cut[0].shape, dtype=np.int64)
+        for i, x in enumerate(cut):
+            case |= (x >= lam).astype(np.int64) << i
+        case = case.ravel()
+        live = np.flatnonzero(lengths[case])
+        values8 = np.stack([c.ravel()[live] for c in cut], 1)
+        whole = ~np.isnan(values8).any(axis=1)
+        live, values8 = live[whole], values8[whole]
+        count = lengths[case[live]]
+        owner = np.repeat(np.arange(len(live)), count)
+        tri = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+        tris = flat[begin[case[live[owner]]] + tri]
+        block, cell = np.divmod(live[owner], (lx - 1) * (ly - 1) * (lz - 1))
+        z, r = np.divmod(cell, (lx - 1) * (ly - 1))
         y, x = np.divmod(r, lx - 1)
-        base = np.stack([x + bx * side, y + by * side, z + bz * side], 1)
-        cols = [cells[owner].astype(np.int32), tri.astype(np.int32)]
-        values8 = np.stack([c.ravel() for c in cut], 1)[cells[owner]]
-        rows = np.arange(len(owner))
+        base = np.stack([x + bx[block] * side, y + by[block] * side, z + bz[block] * side], 1)
+        cols = [block, cell.astype(np.int32), tri.astype(np.int32)]
         for k in range(3):
             a, b = edge[tris[:, k], 0], edge[tris[:, k], 1]
             p, q = base + corner[a], base + corner[b]
-            t = (float(lam) - values8[rows, a]) / (values8[rows, b] - values8[rows, a])
-            vid = lambda c: c[:, 0] + nx * (c[:, 1] + ny * c[:, 2])
-            cols += [vid(p), vid(q), *(p + t[:, None] * (q - p)).T]
+            va, vb = values8[owner, a], values8[owner, b]
+            t = (float(lam) - va) / (vb - va)
+            cols += [p[:, 0] + nx * (p[:, 1] + ny * p[:, 2]), q[:, 0] + nx * (q[:, 1] + ny * q[:, 2]), *(p + t[:, None] * (q - p)).T]
         return cols
 
     def run(batches):
-        for batch in batches:
-            d = batch.to_pydict()
-            for i in range(batch.num_rows):
-                c = block(d["values"][i], *(d[k][i] for k in ("bx", "by", "bz", "lx", "ly", "lz")))
-                n = len(c[0])
-                if not n:
-                    continue
-                edges = [pa.StructArray.from_arrays([pa.array(c[2 + 5 * k]), pa.array(c[3 + 5 * k])], ["a", "b"]) for k in range(3)]
-                head = [pa.array(np.full(n, d[k][i]), pa.int32()) for k in keys]
-                body = [x for k in range(3) for x in (edges[k], *(pa.array(np.ascontiguousarray(v)) for v in c[4 + 5 * k : 7 + 5 * k]))]
-                yield pa.RecordBatch.from_arrays([*head, pa.array(np.full(n, d["mc_id"][i], dtype=np.int64)), pa.array(c[0]), pa.array(c[1]), *body], names=[*keys, "mc_id", "cell", "tri", *(x for k in range(3) for x in (f"e{k}", f"x{k}", f"y{k}", f"z{k}"))])
+        for whole in batches:
+            for batch in (whole.slice(i, 256) for i in range(0, whole.num_rows, 256)):
+                col = {n: batch.column(i) for i, n in enumerate(need)}
+                num = {n: col[n].to_numpy(zero_copy_only=False) for n in need if n != "values"}
+                ends = np.cumsum([0, *col["values"].value_lengths().to_pylist()])
+                flat_values = col["values"].flatten().to_numpy(zero_copy_only=False).astype(float)
+                shapes = np.stack([num["lz"], num["ly"], num["lx"]], 1)
+                for shape in np.unique(shapes, axis=0):
+                    rows = np.flatnonzero((shapes == shape).all(axis=1))
+                    size = int(shape.prod())
+                    v = flat_values[ends[rows][:, None] + np.arange(size)].reshape(len(rows), *shape)
+                    c = stack(v, *(num[k][rows].astype(np.int64) for k in ("bx", "by", "bz")))
+                    if not len(c[0]):
+                        continue
+                    at = rows[c[0]]
+                    edges = [pa.StructArray.from_arrays([pa.array(c[3 + 5 * k]), pa.array(c[4 + 5 * k])], ["a", "b"]) for k in range(3)]
+                    head = [pa.array(num[k][at].astype(np.int32)) for k in keys]
+                    body = [x for k in range(3) for x in (edges[k], *(pa.array(np.ascontiguousarray(w)) for w in c[5 + 5 * k : 8 + 5 * k]))]
+                    yield pa.RecordBatch.from_arrays([*head, pa.array(num["mc_id"][at].astype(np.int64)), pa.array(c[1]), pa.array(c[2]), *body], names=[*keys, "mc_id", "cell", "tri", *(x for k in range(3) for x in (f"e{k}", f"x{k}", f"y{k}", f"z{k}"))])
 
     schema = "".join(f"{k} int, " for k in keys) + "mc_id long, cell int, tri int" + "".join(f", e{k} struct<a:long,b:long>, x{k} double, y{k} double, z{k} double" for k in range(3))
-    need = [*keys, "mc_id", "bx", "by", "bz", "lx", "ly", "lz", "values"]
     return mc.select(*need).mapInArrow(run, schema)
 
 
