@@ -13,9 +13,10 @@ digests. The registers are cut into bands; representatives with an equal band me
 bucket. A bucket has a few hubs, the leaders of its hashed parts in the order of how many
 documents their own buckets hold, which puts the text that copies were made from before
 its copies; every member is compared with the hubs. Where a bucket then still holds
-different classes, small buckets (a fixed bound) compare all members of different
-classes, and larger ones take further hubs, which are compared with the members outside
-the largest class. So a bucket costs a fixed number of comparisons for each member.
+different classes, members outside its largest class are compared with further hubs, and
+what is still apart meets again under prefix shingles (see `prefixes`), where all members
+of different classes are compared. So every two members of a bucket that can be similar
+are compared or already in one class; the two rounds of hubs only spare comparisons.
 
 Verification. A pair whose registers agree on less than `floor` of the places is
 no candidate (over five standard errors below the threshold); the others are compared by their
@@ -35,7 +36,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import WordHashes, materialise, mixed, picked, words_of
@@ -65,15 +66,23 @@ def shingle_keys(hashes: np.ndarray, sizes: np.ndarray, words: int) -> tuple[np.
     return np.concatenate([owner[: max(n, 0)][whole], np.array(short_owner, dtype=np.int64)]), np.concatenate([keys[whole], np.array(short_key, dtype=np.uint64)])
 
 
-def sketches(owner: np.ndarray, keys: np.ndarray, n_docs: int, m: int) -> np.ndarray:
-    """The registers of each document: 32 bits of the shingle that arrives first."""
+def counted(owner: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """owner, key and count of each distinct shingle of each document."""
     order = np.lexsort((keys, owner))
     owner, keys = owner[order], keys[order]
     new = np.ones(len(keys), dtype=bool)
     new[1:] = (np.diff(owner) != 0) | (keys[1:] != keys[:-1])
     at = np.flatnonzero(new)
-    weight = np.diff(np.append(at, len(keys))).astype(np.float64)
-    owner, keys = owner[at], keys[at]
+    return owner[at], keys[at], np.diff(np.append(at, len(keys))).astype(np.float64)
+
+
+def sketches(owner: np.ndarray, keys: np.ndarray, n_docs: int, m: int) -> np.ndarray:
+    """The registers of each document: 32 bits of the shingle that arrives first."""
+    return registers(*counted(owner, keys), n_docs, m)
+
+
+def registers(owner: np.ndarray, keys: np.ndarray, weight: np.ndarray, n_docs: int, m: int) -> np.ndarray:
+    """The registers of documents whose distinct shingles have the given weights."""
     first = np.full(n_docs * m, np.inf)
     time = np.zeros(len(keys))
     arrivals: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
@@ -189,6 +198,58 @@ def verify(pairs: DataFrame, texts: DataFrame, sketches_of: DataFrame, words: in
     return near.join(t("b"), "b").join(t("a"), "a").select("a", "b", "t_a", "t_b").mapInArrow(exact, "a long, b long")
 
 
+def shingle_table(texts: DataFrame, words: int) -> DataFrame:
+    """doc_id, key, w: the distinct shingles of each text and how often it has them."""
+
+    def run(batches):
+        known = WordHashes()
+        for batch in (whole.slice(i, 512) for whole in batches for i in range(0, whole.num_rows, 512)):
+            ids, listed, begin = batch.column(0).to_pylist(), batch.column(1).to_pylist(), 0
+            while begin < len(listed):
+                lists, first, n = [], begin, 0
+                while begin < len(listed) and n < BATCH_WORDS:
+                    lists.append(words_of(listed[begin]))
+                    n += len(lists[-1])
+                    begin += 1
+                if not n:
+                    continue
+                hashes = np.ascontiguousarray(known.pairs([w for x in lists for w in x])[:, 0])
+                owner, keys = shingle_keys(hashes, np.array([len(x) for x in lists], dtype=np.int64), words)
+                owner, keys, weight = counted(owner, keys)
+                yield pa.RecordBatch.from_arrays([pa.array(np.array(ids, dtype=np.int64)[first + owner]), pa.array(keys.view(np.int64)), pa.array(weight.astype(np.int64))], names=["doc_id", "key", "w"])
+
+    return texts.select("doc_id", "text").mapInArrow(run, "doc_id long, key long, w long")
+
+
+def prefixes(texts: DataFrame, words: int, threshold: float) -> DataFrame:
+    """doc_id, key, n, after, share, plain: the shingles that can be the first that two similar texts share.
+
+    Shingles are taken in one order, from rare to frequent. n distinct shingles has the text, `after`
+    of them from this one on, with `share` of its counts; plain if none repeats. See `may_be_similar`.
+    """
+    bag = materialise(shingle_table(texts, words), "shingles")
+    often = materialise(bag.groupBy("key").agg(F.count(F.lit(1)).alias("df")).where("df > 1"), "often")
+    doc = Window.partitionBy("doc_id")
+    upto = doc.orderBy("df", "key").rowsBetween(Window.unboundedPreceding, -1)
+    r = bag.join(often, "key", "left").withColumn("df", F.coalesce("df", F.lit(1).cast("long")))
+    before = lambda x: F.coalesce(F.sum(x).over(upto), F.lit(0))
+    n, total = F.count(F.lit(1)).over(doc), F.sum("w").over(doc)
+    r = r.select("doc_id", "key", "df", n.alias("n"), (n - before(F.lit(1))).alias("after"), ((total - before(F.col("w"))) / total).alias("share"), (total == n).alias("plain"))
+    return r.where((F.col("df") > 1) & (F.greatest("share", F.col("after") / F.col("n")) >= threshold - 1e-9)).drop("df")
+
+
+def may_be_similar(a: str, b: str, threshold: float) -> Column:
+    """Whether texts whose first common shingle is this one can reach the threshold.
+
+    Set Jaccard: the common shingles are at most those from here on, and have to be t / (1 + t)
+    of both sizes together. Probability Jaccard is the chance that a draw of each text agrees, so at
+    most the share of counts from here on; without repeated shingles it equals set Jaccard.
+    """
+    x, y = (lambda c: F.col(f"{a}.{c}")), (lambda c: F.col(f"{b}.{c}"))
+    by_set = F.least(x("after"), y("after")) * (1 + threshold) >= threshold * (x("n") + y("n")) - 1e-6
+    return by_set | (~(x("plain") & y("plain")) & (F.least(x("share"), y("share")) >= threshold - 1e-9))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """doc_id, class_id (least reachable id) of every id in edges (a, b)."""
     both = materialise(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "links")
@@ -230,21 +291,32 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     compared = materialise(pairs_of(shared.join(first, ["band", "key"])), "compared")
     edges = materialise(verify(compared, texts, few, words, threshold, floor), "verified")
 
-    # Second round, where a bucket still holds documents of different classes. Two steps of
-    # least ids stand in for the classes here: they only spare comparisons.
-    both = edges.select("a", "b").union(edges.select("b", "a"))
-    near = materialise(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("l")), "near")
-    far = near.join(near.select(F.col("a").alias("l"), F.col("l").alias("c")), "l").select(F.col("a").alias("doc_id"), F.least("l", "c").alias("c"))
-    held = materialise(shared.join(far, "doc_id", "left").withColumn("c", F.coalesce("c", "doc_id")), "held")
-    count = held.groupBy("band", "key", "c").agg(F.count(F.lit(1)).alias("size"))
-    top = count.groupBy("band", "key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
-    mixed_up = materialise(held.join(materialise(top, "top"), ["band", "key"]), "mixed")
-    outside = mixed_up.where("c <> largest").select("band", "key", "n", "doc_id", "c")
-    every = outside.where(F.col("n") <= small).select("band", "key", F.col("doc_id").alias("hub"), F.col("c").alias("hub_c"))
-    tight = mixed_up.where(F.col("n") <= small).join(every, ["band", "key"]).where("c <> hub_c")
-    more = leaders(mixed_up.where(F.col("n") > small), 1)
-    wide = outside.where(F.col("n") > small).join(more, ["band", "key"])
-    pairs = pairs_of(tight.select("hub", "doc_id").unionByName(wide.select("hub", "doc_id"))).join(compared, ["a", "b"], "left_anti")
+    def mixed_buckets() -> tuple[DataFrame, DataFrame]:
+        """Members of the buckets that still hold different classes, with class c; of these, the members outside their bucket's largest class."""
+        label = components(edges)
+        held = materialise(shared.join(label, "doc_id", "left").withColumn("c", F.coalesce("class_id", "doc_id")).drop("class_id"), "held")
+        count = held.groupBy("band", "key", "c").agg(F.count(F.lit(1)).alias("size"))
+        top = count.groupBy("band", "key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
+        members = materialise(held.join(materialise(top, "top"), ["band", "key"]), "mixed")
+        return members, members.where("c <> largest")
+
+    # Second round: further leaders for the members outside the largest class. It only spares comparisons below.
+    members, outside = mixed_buckets()
+    more = leaders(members.where(F.col("n") > small), 1)
+    wide = materialise(pairs_of(outside.where(F.col("n") > small).join(more, ["band", "key"])).join(compared, ["a", "b"], "left_anti"), "compared")
+    edges = materialise(edges.unionByName(verify(wide, texts, few, words, threshold, floor)).distinct(), "verified")
+
+    # The rest, exactly: of two members of different classes one is outside the largest, here of those under a prefix shingle.
+    members, _ = mixed_buckets()
+    rest = materialise(members.select("doc_id", "c").distinct(), "rest")
+    keyed = materialise(prefixes(texts.join(rest.select("doc_id"), "doc_id"), words, threshold).join(rest, "doc_id"), "prefixes")
+    count = keyed.groupBy("key", "c").agg(F.count(F.lit(1)).alias("size"))
+    top = count.groupBy("key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
+    keyed = materialise(keyed.join(materialise(top, "top"), "key"), "keyed")
+    every = materialise(keyed.where("c <> largest"), "outside")
+    met = keyed.alias("x").join(every.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") != F.col("y.c")) & may_be_similar("x", "y", threshold))
+    pairs = pairs_of(met.select(F.col("x.doc_id").alias("doc_id"), F.col("y.doc_id").alias("hub")))
+    pairs = materialise(pairs.join(compared.unionByName(wide), ["a", "b"], "left_anti"), "compared")
     edges = materialise(edges.unionByName(verify(pairs, texts, few, words, threshold, floor)).distinct(), "verified")
 
     classes = components(edges).withColumnRenamed("doc_id", "rep")
