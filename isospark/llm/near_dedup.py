@@ -6,7 +6,9 @@ arrival falls on one of m registers, and a register keeps the shingle of its ear
 arrival. Two registers agree with the probability Jaccard similarity of the documents.
 All shingles of many documents advance together, one arrival a round; a shingle whose
 next arrival lies behind the latest register of its document can change nothing more and
-stops (early termination).
+stops (early termination). Documents with repeated shingles get a second sketch in
+which each shingle weighs one; its bands lie in the same buckets, so that links by set
+Jaccard are candidates too.
 
 Candidates. Equal documents (same words) become one representative first, by counting
 digests. The registers are cut into bands; representatives with an equal band meet in a
@@ -109,7 +111,10 @@ def registers(owner: np.ndarray, keys: np.ndarray, weight: np.ndarray, n_docs: i
 
 
 def sketch_table(docs: DataFrame, words: int = WORDS, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """doc_id, d1, d2 (digest of the word sequence), sketch (binary), bands array<long>; no row for documents without words."""
+    """doc_id, d1, d2 (digest of the word sequence), sketch (binary), bands array<long>; no row for documents without words.
+
+    Documents with repeated shingles have two sketches one after the other, by counts and by distinct shingles, and the bands of both.
+    """
     m = bands * rows
 
     def run(batches):
@@ -129,15 +134,24 @@ def sketch_table(docs: DataFrame, words: int = WORDS, bands: int = BANDS, rows:
                     continue
                 sizes = np.array([len(x) for x in lists], dtype=np.int64)
                 hashes = np.ascontiguousarray(known.pairs([w for x in lists for w in x])[:, 0])
-                sig = sketches(*shingle_keys(hashes, sizes, words), len(lists), m)
+                owner, keys, weight = counted(*shingle_keys(hashes, sizes, words))
+                sig = registers(owner, keys, weight, len(lists), m)
+                # a second sketch without counts, for set Jaccard; where no shingle repeats it is the first one
+                again = np.unique(owner[weight > 1])
+                pick = np.isin(owner, again)
+                flat_sig = registers(np.searchsorted(again, owner[pick]), keys[pick], np.ones(int(pick.sum())), len(again), m)
+                second = dict(zip(again.tolist(), range(len(again))))
+                every = np.concatenate([sig, flat_sig])
                 with np.errstate(over="ignore"):
-                    band = np.zeros((len(lists), bands), dtype=np.uint64)
+                    band = np.zeros((len(every), bands), dtype=np.uint64)
                     for k in range(rows):
-                        band = mixed(band + sig[:, k::rows].astype(np.uint64), k)
+                        band = mixed(band + every[:, k::rows].astype(np.uint64), k)
+                order = np.array([x for i in range(len(lists)) for x in ([i, len(lists) + second[i]] if i in second else [i])])
+                ends = np.cumsum([0, *(bands * (1 + (i in second)) for i in range(len(lists)))])
                 digest = np.frombuffer(b"".join(xxhash.xxh3_128_digest(b" ".join(x)) for x in lists), dtype="<i8").reshape(-1, 2)
-                flat = pa.array(band.view(np.int64).ravel())
+                flat = pa.array(band.view(np.int64)[order].ravel())
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(pa.array(rows_at)), pa.array(digest[:, 0].copy()), pa.array(digest[:, 1].copy()), pa.array([s.tobytes() for s in sig], pa.binary()), pa.ListArray.from_arrays(pa.array(np.arange(len(lists) + 1) * bands, pa.int32()), flat)],
+                    [batch.column(0).take(pa.array(rows_at)), pa.array(digest[:, 0].copy()), pa.array(digest[:, 1].copy()), pa.array([s.tobytes() + (flat_sig[second[i]].tobytes() if i in second else b"") for i, s in enumerate(sig)], pa.binary()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat)],
                     names=["doc_id", "d1", "d2", "sketch", "bands"],
                 )
 
@@ -172,13 +186,19 @@ def similarities(a: list[bytes], b: list[bytes], words: int) -> tuple[float, flo
     return total, plain
 
 
-def verify(pairs: DataFrame, texts: DataFrame, sketches_of: DataFrame, words: int, threshold: float, floor: float) -> DataFrame:
+def agreement(x: bytes, y: bytes, m: int) -> float:
+    """The larger share of equal registers, of the sketches by counts and of those by distinct shingles."""
+    a, b = (np.frombuffer(s, np.uint32).reshape(-1, m) for s in (x, y))
+    return max(float((a[0] == b[0]).mean()), float((a[-1] == b[-1]).mean()))
+
+
+def verify(pairs: DataFrame, texts: DataFrame, sketches_of: DataFrame, words: int, threshold: float, floor: float, m: int) -> DataFrame:
     """(a, b) of pairs that are similar: by registers first, then by full texts."""
 
     def close(batches):
         for batch in batches:
             if batch.num_rows:
-                keep = [float((np.frombuffer(x, np.uint32) == np.frombuffer(y, np.uint32)).mean()) >= floor for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())]
+                keep = [agreement(x, y, m) >= floor for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())]
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     def exact(batches):
@@ -269,7 +289,7 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     d = picked(docs, doc_id=id_col, text=text_col).withColumn("doc_id", F.col("doc_id").cast("long"))
     sk = materialise(sketch_table(d.where("doc_id is not null"), words, bands, rows), "sketches")
     reps = materialise(sk.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "sketch", "bands")).alias("r")).select("d1", "d2", F.col("r.doc_id").alias("rep"), "r.sketch", "r.bands"), "reps")
-    buckets = reps.select(F.col("rep").alias("doc_id"), F.posexplode("bands").alias("band", "key"))
+    buckets = reps.select(F.col("rep").alias("doc_id"), F.posexplode("bands").alias("band", "key")).withColumn("band", F.col("band") % bands).distinct()
     sizes = materialise(buckets.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "sizes")
     shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
     # How many documents the buckets of a document hold: the text that copies were made from leads its copies.
@@ -289,7 +309,7 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
     first = materialise(leaders(shared, 0), "hubs")
     compared = materialise(pairs_of(shared.join(first, ["band", "key"])), "compared")
-    edges = materialise(verify(compared, texts, few, words, threshold, floor), "verified")
+    edges = materialise(verify(compared, texts, few, words, threshold, floor, bands * rows), "verified")
 
     def mixed_buckets() -> tuple[DataFrame, DataFrame]:
         """Members of the buckets that still hold different classes, with class c; of these, the members outside their bucket's largest class."""
@@ -304,7 +324,7 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     members, outside = mixed_buckets()
     more = leaders(members.where(F.col("n") > small), 1)
     wide = materialise(pairs_of(outside.where(F.col("n") > small).join(more, ["band", "key"])).join(compared, ["a", "b"], "left_anti"), "compared")
-    edges = materialise(edges.unionByName(verify(wide, texts, few, words, threshold, floor)).distinct(), "verified")
+    edges = materialise(edges.unionByName(verify(wide, texts, few, words, threshold, floor, bands * rows)).distinct(), "verified")
 
     # The rest, exactly: of two members of different classes one is outside the largest, here of those under a prefix shingle.
     members, _ = mixed_buckets()
@@ -317,7 +337,7 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     met = keyed.alias("x").join(every.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") != F.col("y.c")) & may_be_similar("x", "y", threshold))
     pairs = pairs_of(met.select(F.col("x.doc_id").alias("doc_id"), F.col("y.doc_id").alias("hub")))
     pairs = materialise(pairs.join(compared.unionByName(wide), ["a", "b"], "left_anti"), "compared")
-    edges = materialise(edges.unionByName(verify(pairs, texts, few, words, threshold, floor)).distinct(), "verified")
+    edges = materialise(edges.unionByName(verify(pairs, texts, few, words, threshold, floor, bands * rows)).distinct(), "verified")
 
     classes = components(edges).withColumnRenamed("doc_id", "rep")
     degree = edges.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count(F.lit(1)).alias("links"))

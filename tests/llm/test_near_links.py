@@ -55,3 +55,17 @@ def test_links_between_non_leading_members_of_one_template(spark):
     want = near_all(rows)
     assert 100 < sum(i != c for i, c in want.items()) < 280
     assert classes(spark, rows) == want
+
+
+def test_set_links_between_texts_whose_counts_differ(spark):
+    """The same shingles, some of them many times in one text only: set Jaccard above 0.8, probability Jaccard far below."""
+    rows = []
+    for k in range(6):
+        line = [f"w{k}_{i}" for i in range(5)]
+        words = line + line[:4] + [f"x{k}_{i}" for i in range(100)]
+        rows += [(2 * k, " ".join(words)), (2 * k + 1, " ".join(line * 300 + line[:4] + words[9:]))]
+    want = near_all(rows)
+    assert sorted(set(want.values())) == list(range(0, 12, 2))
+    for a, b in zip(rows[::2], rows[1::2]):
+        assert brute.probability_jaccard(brute.shingles(a[1]), brute.shingles(b[1])) < 0.5
+    assert classes(spark, rows) == want
