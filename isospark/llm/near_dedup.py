@@ -12,13 +12,13 @@ Jaccard are candidates too.
 
 Candidates. Equal documents (same words) become one representative first, by counting
 digests. The registers are cut into bands; representatives with an equal band meet in a
-bucket. A bucket has a few hubs, the leaders of its hashed parts in the order of how many
-documents their own buckets hold, which puts the text that copies were made from before
-its copies; every member is compared with the hubs. Where a bucket then still holds
-different classes, members outside its largest class are compared with further hubs, and
-what is still apart meets again under prefix shingles (see `prefixes`), where all members
-of different classes are compared. So every two members of a bucket that can be similar
-are compared or already in one class; the two rounds of hubs only spare comparisons.
+bucket. In rounds, each document that is outside the largest class of a bucket is compared
+with one hub: the leader of such a class, in the order of how many documents a member's
+own buckets hold, which puts the text that copies were made from before its copies. Rounds
+go on while they find links. What is then still apart meets again under prefix shingles
+(see `prefixes`), where all members of different classes are compared. So every two members
+of a bucket that can be similar are compared or already in one class; the rounds of hubs
+only spare comparisons.
 
 Verification. A pair whose registers agree on less than `floor` of the places is
 no candidate (over five standard errors below the threshold); the others are compared by their
@@ -284,8 +284,11 @@ def components(edges: DataFrame) -> DataFrame:
             return label.select(F.col("a").alias("doc_id"), F.col("l").alias("class_id"))
 
 
-def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, floor: float = 0.6, small: int = 8, hubs: int = 3) -> DataFrame:
-    """doc_id, class_id (least id of the class), class_size, links (verified links of its representative), for each row of docs."""
+def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, floor: float = 0.6, rounds: int = 4) -> DataFrame:
+    """doc_id (whole numbers), class_id (least id of the class), class_size, for each row of docs.
+
+    rounds: most rounds of hubs before the rest is compared exactly. It changes the work, not the classes.
+    """
     d = picked(docs, doc_id=id_col, text=text_col).withColumn("doc_id", F.col("doc_id").cast("long"))
     sk = materialise(sketch_table(d.where("doc_id is not null"), words, bands, rows), "sketches")
     reps = materialise(sk.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "sketch", "bands")).alias("r")).select("d1", "d2", F.col("r.doc_id").alias("rep"), "r.sketch", "r.bands"), "reps")
@@ -294,58 +297,54 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
     # How many documents the buckets of a document hold: the text that copies were made from leads its copies.
     asked = materialise(shared.groupBy("doc_id").agg(F.sum("n").alias("pop")), "asked")
-    shared = materialise(shared.join(asked, "doc_id"), "buckets")
+    shared = materialise(shared.drop("n").join(asked, "doc_id"), "buckets")
     texts = materialise(d.join(asked.select("doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
     few = materialise(reps.select(F.col("rep").alias("doc_id"), "sketch").join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "few")
+    none = d.sparkSession.range(0)
+    label, compared = none.select(F.col("id").alias("doc_id"), F.col("id").alias("class_id")), none.select(F.col("id").alias("a"), F.col("id").alias("b"))
 
-    def leaders(members: DataFrame, seed: int) -> DataFrame:
-        """The leading member of each of `hubs` hashed parts of a bucket, its overall leader among them."""
-        lead = F.max(F.struct("pop", (-F.col("doc_id")).alias("neg")))
-        part = F.pmod(F.hash("doc_id", F.lit(seed)), F.lit(hubs))
-        return members.groupBy("band", "key", part.alias("part")).agg(lead.alias("lead")).select("band", "key", (-F.col("lead.neg")).alias("hub"))
-
-    def pairs_of(found: DataFrame) -> DataFrame:
-        return found.select(F.least("hub", "doc_id").alias("a"), F.greatest("hub", "doc_id").alias("b")).where("a <> b").distinct()
+    def linked(pairs: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """The classes after these pairs, and the links among them. A class so far takes part as a star around its least id."""
+        found = materialise(verify(pairs, texts, few, words, threshold, floor, bands * rows), "verified")
+        star = label.where("doc_id <> class_id").select(F.col("class_id").alias("a"), F.col("doc_id").alias("b"))
+        return components(star.unionByName(found)), found
 
-    first = materialise(leaders(shared, 0), "hubs")
-    compared = materialise(pairs_of(shared.join(first, ["band", "key"])), "compared")
-    edges = materialise(verify(compared, texts, few, words, threshold, floor, bands * rows), "verified")
-
-    def mixed_buckets() -> tuple[DataFrame, DataFrame]:
-        """Members of the buckets that still hold different classes, with class c; of these, the members outside their bucket's largest class."""
-        label = components(edges)
+    def mixed_buckets() -> DataFrame:
+        """Members of the buckets that still hold different classes: class c; largest, size and lead (leading member) of the bucket's largest class."""
         held = materialise(shared.join(label, "doc_id", "left").withColumn("c", F.coalesce("class_id", "doc_id")).drop("class_id"), "held")
-        count = held.groupBy("band", "key", "c").agg(F.count(F.lit(1)).alias("size"))
-        top = count.groupBy("band", "key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
-        members = materialise(held.join(materialise(top, "top"), ["band", "key"]), "mixed")
-        return members, members.where("c <> largest")
-
-    # Second round: further leaders for the members outside the largest class. It only spares comparisons below.
-    members, outside = mixed_buckets()
-    more = leaders(members.where(F.col("n") > small), 1)
-    wide = materialise(pairs_of(outside.where(F.col("n") > small).join(more, ["band", "key"])).join(compared, ["a", "b"], "left_anti"), "compared")
-    edges = materialise(edges.unionByName(verify(wide, texts, few, words, threshold, floor, bands * rows)).distinct(), "verified")
+        count = held.groupBy("band", "key", "c").agg(F.count(F.lit(1)).alias("size"), F.max(F.struct("pop", (-F.col("doc_id")).alias("neg"))).alias("lead"))
+        top = count.groupBy("band", "key").agg(F.max(F.struct("size", "lead", "c")).alias("t"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
+        top = materialise(top.select("band", "key", F.col("t.c").alias("largest"), F.col("t.size").alias("size"), "t.lead"), "top")
+        return materialise(held.join(top, ["band", "key"]), "mixed")
+
+    # Hubs: in each round a member outside the largest classes of its buckets is compared with the leader of one of them.
+    for _ in range(rounds):
+        outside = mixed_buckets().where("c <> largest").select("doc_id", "size", "lead", (-F.col("lead.neg")).alias("hub"))
+        outside = outside.withColumn("a", F.least("hub", "doc_id")).withColumn("b", F.greatest("hub", "doc_id")).join(compared, ["a", "b"], "left_anti")
+        best = outside.groupBy("doc_id").agg(F.max(F.struct("size", "lead", "a", "b")).alias("p"))
+        pairs = materialise(best.select("p.a", "p.b").distinct(), "pairs")
+        label, found = linked(pairs)
+        compared = materialise(compared.unionByName(pairs), "compared")
+        if found.count() * 10 <= pairs.count():
+            break
 
     # The rest, exactly: of two members of different classes one is outside the largest, here of those under a prefix shingle.
-    members, _ = mixed_buckets()
-    rest = materialise(members.select("doc_id", "c").distinct(), "rest")
+    rest = materialise(mixed_buckets().select("doc_id", "c").distinct(), "rest")
     keyed = materialise(prefixes(texts.join(rest.select("doc_id"), "doc_id"), words, threshold).join(rest, "doc_id"), "prefixes")
     count = keyed.groupBy("key", "c").agg(F.count(F.lit(1)).alias("size"))
     top = count.groupBy("key").agg(F.max(F.struct("size", "c")).getField("c").alias("largest"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
     keyed = materialise(keyed.join(materialise(top, "top"), "key"), "keyed")
     every = materialise(keyed.where("c <> largest"), "outside")
     met = keyed.alias("x").join(every.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") != F.col("y.c")) & may_be_similar("x", "y", threshold))
-    pairs = pairs_of(met.select(F.col("x.doc_id").alias("doc_id"), F.col("y.doc_id").alias("hub")))
-    pairs = materialise(pairs.join(compared.unionByName(wide), ["a", "b"], "left_anti"), "compared")
-    edges = materialise(edges.unionByName(verify(pairs, texts, few, words, threshold, floor, bands * rows)).distinct(), "verified")
-
-    classes = components(edges).withColumnRenamed("doc_id", "rep")
-    degree = edges.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count(F.lit(1)).alias("links"))
-    known = reps.select("d1", "d2", "rep").join(classes, "rep", "left").join(degree, "rep", "left")
-    known = materialise(known.select("d1", "d2", F.coalesce("class_id", "rep").alias("class_id"), F.coalesce("links", F.lit(0).cast("long")).alias("links")), "known")
-    named = sk.select("doc_id", "d1", "d2").join(known, ["d1", "d2"]).groupBy("doc_id").agg(F.min("class_id").alias("class_id"), F.max("links").alias("links"))
+    x, y = F.col("x.doc_id"), F.col("y.doc_id")
+    pairs = met.select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b")).distinct()
+    label, _ = linked(materialise(pairs.join(compared, ["a", "b"], "left_anti"), "pairs"))
+
+    known = reps.select("d1", "d2", F.col("rep").alias("doc_id")).join(label, "doc_id", "left")
+    known = materialise(known.select("d1", "d2", F.coalesce("class_id", "doc_id").alias("class_id")), "known")
+    named = sk.select("doc_id", "d1", "d2").join(known, ["d1", "d2"]).groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
     named = materialise(named, "named")
     total = materialise(named.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size")), "sizes")
     named = materialise(named.join(total, "class_id"), "named")
     out = d.select("doc_id").join(named, "doc_id", "left")
-    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"), F.coalesce("links", F.lit(0).cast("long")).alias("links"))
+    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"))

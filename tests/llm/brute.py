@@ -7,6 +7,8 @@ import html
 import re
 from collections import Counter, defaultdict
 
+import numpy as np
+
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
 
@@ -42,20 +44,19 @@ def set_jaccard(a, b):
 
 
 def probability_jaccard(a, b):
-    total = 0.0
-    for s in a.keys() & b.keys():
-        total += 1 / sum(max(a[t] / a[s], b[t] / b[s]) for t in a.keys() | b.keys())
-    return total
+    every = sorted(a.keys() | b.keys())
+    x, y = (np.array([bag[t] for t in every], dtype=float) for bag in (a, b))
+    return float(sum(1 / np.maximum(x / x[i], y / y[i]).sum() for i in np.flatnonzero((x > 0) & (y > 0))))
 
 
 def near(docs, threshold=0.8):
-    """{doc_id: least id of its class}, all pairs that share a shingle compared."""
+    """{doc_id: least id of its class}: all pairs that share a shingle compared, none left out for size or frequency."""
     bags = {i: shingles(t) for i, t in docs}
+    size = {i: sum(b.values()) for i, b in bags.items()}
     at = defaultdict(list)
-    for i, b in bags.items():
-        for s in b:
+    for i in sorted(bags):
+        for s in bags[i]:
             at[s].append(i)
-    pairs = {(x, y) for ids in at.values() if len(ids) < 400 for x in ids for y in ids if x < y}
     parent = {i: i for i in bags}
 
     def root(x):
@@ -63,16 +64,18 @@ def near(docs, threshold=0.8):
             x = parent[x]
         return x
 
-    for x, y in pairs:
-        a, b = bags[x], bags[y]
-        if min(len(a), len(b)) < 0.3 * max(len(a), len(b)):
-            continue
-        j = set_jaccard(a, b)
-        if j < threshold and (max(a.values()) > 1 or max(b.values()) > 1) and len(a) + len(b) < 3000:
-            j = max(j, probability_jaccard(a, b))
-        if j >= threshold:
-            p, q = root(x), root(y)
-            parent[max(p, q)] = min(p, q)
+    for x in sorted(bags):
+        a = bags[x]
+        shared = Counter(y for s in a for y in at[s] if y > x)
+        for y, n in shared.items():
+            b = bags[y]
+            j = n / (len(a) + len(b) - n)
+            # no shared shingle adds more to the probability Jaccard than its lesser share of the two texts
+            if j < threshold and sum(min(a[s] / size[x], b[s] / size[y]) for s in a.keys() & b.keys()) >= threshold:
+                j = probability_jaccard(a, b)
+            if j >= threshold:
+                p, q = root(x), root(y)
+                parent[max(p, q)] = min(p, q)
     return {i: root(i) for i in bags}
 
 

@@ -56,8 +56,9 @@ def test_substring_runs(spark):
 
 def test_near_classes(spark, sf01, docs):
     want = brute.near([(r.doc_id, r.text) for r in docs])
-    have = got(queries.op2_near_dedup(spark, sf01), "doc_id", "class_id", "class_size", "links")
-    assert {i: v[0] for i, v in have.items()} == want
+    have = got(queries.op2_near_dedup(spark, sf01), "doc_id", "class_id", "class_size")
+    size = Counter(want.values())
+    assert have == {i: (c, size[c]) for i, c in want.items()}
 
 
 def test_near_hub_is_not_enough(spark):
