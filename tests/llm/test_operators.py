@@ -161,6 +161,26 @@ def test_html(spark, sf01):
         assert have[p.page_id] == (brute.article(p.html), len(brute.article(p.html)))
 
 
+LONG = "A sentence long enough to be content, with several words and commas in it, as articles have."
+
+
+def test_html_without_article_tags(sf01):
+    """Ratios choose the same regions where no tag names the article."""
+    from pathlib import Path
+
+    import pyarrow.parquet as pq
+
+    forms = [
+        lambda h: h.replace("<article>", "<div>").replace("</article>", "</div>"),
+        lambda h: h.replace("<article>", "").replace("</article>", ""),
+        lambda h: h.replace("><", ">\n<").replace("<article>", "<div>").replace("</article>", "</div>"),
+        lambda h: h.replace("<article>", "<div><section>").replace("<p>", "</section><section><p>").replace("</article>", "</section></div>"),
+    ]
+    for page in pq.read_table(Path(sf01) / "pages.parquet").column("html").to_pylist():
+        for form in forms:
+            assert html_extract.main_text(form(page)) == brute.article(page)
+
+
 @pytest.mark.parametrize(
     "page, text",
     [
@@ -172,6 +192,16 @@ def test_html(spark, sf01):
         ("<article><ul><li>a <b>b</b> c</li><li>d<br>e</li></ul><table><tr><td>x</td><td>y</td></tr></table></article>", "a b c\nd e\nx\ny"),
         ("<article><p>cut off he", "cut off he"),
         ("<article><p>kept</p><p class=", "kept"),
+        (f"<body><div><p>{LONG * 3}</p></div><div><p>{LONG}</p></div></body>", f"{LONG * 3}\n{LONG}"),
+        (f"<body><section><p>{LONG * 3}</p></section><section><p>{LONG}</p><p>No.</p></section><section><p>End</p></section><div>Copyright</div></body>", f"{LONG * 3}\n{LONG}\nNo.\nEnd"),
+        (f"<body><article><p>{LONG * 3}</p></article><article><p>{LONG}</p></article></body>", f"{LONG * 3}\n{LONG}"),
+        (f"<article><p>{LONG}</p><div class='side-by-side'><p>a</p></div><div class='search-method'>Grid.</div><p>b <math><mi>x</mi></math></p></article>", f"{LONG}\na\nGrid.\nb x"),
+        (f"<body><nav><a href=x>Home</a><article><p>{LONG}</p></article></body>", LONG),
+        (f"<article><p>{LONG}</p><ul><li><a href=1>One</a></li><li><a href=2>Two</a></li></ul><p>Read <a href=1>this</a></p></article>", f"{LONG}\nRead this"),
+        (f"<article><p>{LONG}</p><ol class='commentlist'><li><p>{LONG} I agree</p></li></ol></article>", LONG),
+        (f"<body class='with-sidebar'><div class='no-sidebar'><div class='has-menu'><p>{LONG}</p></div></div></body>", LONG),
+        (f"<body><div class='widget'><p>{LONG}</p></div></body>", LONG),
+        (f"<body>\n<div><a href=1>Home</a> |\n<a href=2>About</a> | <a href=3>More</a></div>\n<div>\n<h1>T</h1></div><div><p>{LONG}\n{LONG}</p>\n<p>ok</p></div><div>\n&copy; 2020</div></body>", f"T\n{LONG} {LONG}\nok"),
         ("<article><p>x &#233;&eacute;&#x1F600;&bogus; y</p></article>", "x \u00e9\u00e9\U0001f600&bogus; y"),
     ],
 )
