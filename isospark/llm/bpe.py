@@ -9,8 +9,9 @@ of the bytes read is stable and is emitted at once; the rest is carried on. Merg
 cross the end of an emitted token, so starting again behind it changes nothing. Memory
 stays at one chunk plus the lookahead, however long a piece is.
 
-Pieces come from the public pattern of the vocabulary, one after the other; short ones
-are remembered in a bounded table. Decoding feeds token bytes to an incremental
+Pieces come from the public pattern of the vocabulary, a window of the text at a time. All go
+through the transducer; what it gave for short ones is remembered in a bounded table. So beside a
+row's text and its ids memory holds one window of pieces and that table. Decoding feeds token bytes to an incremental
 byte-to-text state machine, which holds at most three bytes of an unfinished character.
 
 Edge cases: null counts as empty and gives no tokens; the strings of added tokens are
@@ -25,6 +26,7 @@ from __future__ import annotations
 import codecs
 import heapq
 import json
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -37,6 +39,8 @@ from .common import picked
 #: Fixed value: the pre-tokenizer's pattern, as published with the vocabulary.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 NEVER = 1 << 60
+#: Code points that are cut into pieces at a time, and the longest piece whose tokens are remembered.
+WINDOW, KEPT = 1 << 15, 256
 DEFAULT_VOCABULARY = "byte_bpe_50k.json"
 
 
@@ -69,7 +73,7 @@ class Transducer:
         self.lookahead = sufficient_lookahead([(vocab[a], vocab[b], vocab[a + b]) for a, b in merges], {i: len(b) for i, b in self.bytes_of.items()})
         self.chunk, self.limit = max(chunk, self.lookahead + 1), remembered
         self.pattern = regex.compile(PATTERN)
-        self.split_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
+        self.split_added = regex.compile("|".join(map(regex.escape, sorted(self.added, key=len, reverse=True)))) if self.added else None
         self.known: dict[str, tuple[int, ...]] = {}
         self.words: list[bytes] = [self.bytes_of.get(i, b"") for i in range(max(self.bytes_of, default=-1) + 1)]
 
@@ -130,25 +134,48 @@ class Transducer:
             carry = ids[k:]
 
     def piece(self, text: str) -> tuple[int, ...]:
-        data = text.encode("utf-8", "surrogatepass")
-        if len(data) > self.chunk:
-            return tuple(self.stream(data))
-        got = tuple(self.merged([self.single[b] for b in data]))
+        """Tokens of a short piece, kept for the next time it comes."""
+        got = tuple(self.stream(text.encode("utf-8", "surrogatepass")))
         if len(self.known) >= self.limit:
             self.known.clear()
         self.known[text] = got
         return got
 
-    def encode(self, text: str | None) -> list[int]:
-        out: list[int] = []
-        known, piece = self.known, self.piece
-        for k, part in enumerate(self.split_added.split(text) if self.split_added and text else [text] if text else []):
-            if k % 2:
-                out.append(self.added[part])
+    def pieces(self, text: str, begin: int, end: int, width: int = WINDOW):
+        """Lists of pieces, in order. Each piece is decided by what stands up to two pieces behind it, so the last two of a window are read again."""
+        wide = width
+        while begin < end:
+            stop = min(end, begin + wide)
+            got = self.pattern.findall(text, begin, stop)
+            if stop < end and len(got) < 3:
+                wide *= 2  # a piece longer than the window
                 continue
-            for x in self.pattern.findall(part):
-                out.extend(known.get(x) or piece(x))
-        return out
+            if stop < end:
+                del got[-2:]
+            yield got
+            begin, wide = begin + sum(map(len, got)), width
+
+    def tokens(self, text: str):
+        """Lists of stable tokens, in order; none is longer than what a window or a chunk gives."""
+        at, known, piece = 0, self.known, self.piece
+        marks = [(m.start(), m.end()) for m in self.split_added.finditer(text)] if self.split_added else []
+        for start, end in [*marks, (len(text), len(text))]:
+            for found in self.pieces(text, at, start):
+                out: list[int] = []
+                for x in found:
+                    if (got := known.get(x)) is not None:
+                        out.extend(got)
+                    elif len(x) <= KEPT:
+                        out.extend(piece(x))
+                    else:
+                        out.extend(self.stream(x.encode("utf-8", "surrogatepass")))
+                yield out
+            if end > start:
+                yield [self.added[text[start:end]]]
+            at = end
+
+    def encode(self, text: str | None) -> list[int]:
+        return [i for part in self.tokens(text) for i in part] if text else []
 
     def decode(self, ids) -> str:
         """Text of the ids; bytes pass an incremental decoder in bounded portions."""
@@ -195,7 +222,12 @@ def bpe_encode(docs: DataFrame, path: str | None = None, id_col: str = "doc_id",
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                got = [np.array(t.encode(x), dtype=np.int32) for x in part.column(1).to_pylist()]
+                got = []
+                for x in part.column(1):
+                    ids = array("i")
+                    for more in t.tokens(x.as_py() or ""):
+                        ids.fromlist(more)
+                    got.append(np.frombuffer(ids, dtype=np.int32))
                 ends = np.cumsum([0, *map(len, got)], dtype=np.int64)
                 ids = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(got) if got else np.empty(0, np.int32)))
                 yield pa.RecordBatch.from_arrays([part.column(0), ids], names=["doc_id", "ids"])

@@ -124,13 +124,14 @@ def test_context_discovers_identifiers(spark):
     assert r[50] == [(27, 36)] and not r[51] and not r[52] and not r[0]
 
 
-def test_bpe_matches_library(spark, sf, sf01):
+def test_bpe_matches_library(spark, sf01, docs):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(bpe.default_path())
-    rows = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
-    have = got(queries.op4_bpe(spark, sf), "doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
-    for i, text in rows.items():
+    have = got(queries.op4_bpe(spark, sf01), "doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
+    assert len(have) == len(docs)
+    for i, text in docs:
+        text = text or ""
         ids = t.encode(text, add_special_tokens=False).ids
         assert have[i] == (len(ids), brute.sha(",".join(map(str, ids))), brute.sha(t.decode(ids, skip_special_tokens=False)))
 
@@ -154,6 +155,30 @@ def test_bpe_streams_with_bounded_lookahead():
         assert t.decode(some) == lib.decode(some, skip_special_tokens=False) and t.decode(ids) == s
 
 
+def test_bpe_of_a_long_text():
+    """Windows and chunks leave no trace, and what is held beside text and ids stays small."""
+    import tracemalloc
+
+    from tokenizers import Tokenizer
+
+    path = bpe.default_path()
+    t, lib, rnd = bpe.Transducer(path), Tokenizer.from_file(path), random.Random(9)
+    bits = ["the ", "'re", "'", " ll", "  ", "\n\n ", "x" * 300, "word", "12", "!?", "\u00e9", "<|endoftext|>", " '", "s"]
+    text = "".join(rnd.choice(bits) for _ in range(60_000)) + "ab" * 400_000 + " " * 100_000 + "z"
+    assert len(text) > 2_000_000
+    ids = t.encode(text)
+    assert ids == lib.encode(text, add_special_tokens=False).ids and t.decode(ids) == text
+    for width in (3, 5, 8, 64):
+        short = "".join(rnd.choice(bits) for _ in range(400))
+        assert [x for part in t.pieces(short, 0, len(short), width) for x in part] == t.pattern.findall(short)
+    plain = "some words, again and again. " * 150_000
+    tracemalloc.start()
+    n = sum(len(part) for part in t.tokens(plain))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert n > 900_000 and peak < 4_000_000
+
+
 def test_html(spark, sf01):
     pages = spark.read.parquet(f"{sf01}/pages.parquet").collect()
     have = got(queries.op5_html(spark, sf01), "page_id", "text", "n_chars")
