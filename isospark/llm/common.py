@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import xxhash
@@ -54,6 +55,41 @@ def picked(df: DataFrame, **cols: str | Column) -> DataFrame:
     return df.select(*[(F.col(f"`{c}`") if isinstance(c, str) else c).alias(n) for n, c in cols.items()])
 
 
+def fresh(columns: list[str], name: str) -> str:
+    """name, with as many underscores as it takes to differ from all columns (whatever their case)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def numbered(df: DataFrame, name: str) -> DataFrame:
+    """df with a number for each row, written so that every later pass sees the same numbers."""
+    return materialise(df.withColumn(name, F.monotonically_increasing_id()), "rows")
+
+
+def bound(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value), with value evaluated once however often body uses it."""
+    return F.transform(F.array(value), body)[0]
+
+
+def running(values: Column, op: Callable[[Column, Column], Column] | None = None, zero: int = 0, block: int = 256) -> Column:
+    """For each element of an array of bigint, the sum (or what op makes, from zero on) of those in front of it.
+
+    Sums run inside blocks and over the sums of blocks: appending copies an array, so
+    one pass over all elements would be quadratic.
+    """
+    op = op or (lambda a, x: a + x)
+    none = F.lit(zero).cast("long")
+    start = F.struct(none.alias("at"), F.array().cast("array<bigint>").alias("out"))
+    step = lambda a, x: F.struct(op(a["at"], x).alias("at"), F.array_append(a["out"], a["at"]).alias("out"))
+    fronts = lambda xs: F.aggregate(xs, start, step, lambda a: a["out"])
+    total = lambda xs: F.aggregate(xs, none, lambda a, x: op(a, x))
+    cut = lambda v: F.transform(F.sequence(F.lit(0), F.floor((F.size(v) - 1) / block).cast("int")), lambda g: F.slice(v, g * block + 1, block))
+    whole = lambda gs: F.flatten(F.zip_with(gs, fronts(F.transform(gs, total)), lambda g, f: F.transform(fronts(g), lambda x: op(f, x))))
+    return bound(values, lambda v: F.when(F.size(v) > block, bound(cut(v), whole)).otherwise(fronts(v)))
+
+
 def words_of(text: str | None) -> list[bytes]:
     """The words of a text as UTF-8; bytes.split() parts at exactly the six white space bytes."""
     return text.encode("utf-8", "surrogatepass").split() if text else []
