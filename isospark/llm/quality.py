@@ -2,13 +2,13 @@
 
 Each document is counted in Arrow batches (words, characters, symbols, repeated lines,
 words in repeated windows). Rule failures are then summed for each host; a beta prior
-fitted to all hosts by moments pulls the rates of small hosts to the corpus rate, and
-hosts whose shrunk rate exceeds a threshold are rejected. Verdicts go back to the
+fitted to all hosts by moments pulls the rates of small hosts to the corpus rate. A host is
+rejected if its rate, less two standard deviations of the posterior, is above one half and above what
+is usual in this corpus (the median host and six robust spreads). Verdicts go back to the
 documents; only rejected hosts take part in that join.
 
 Edge cases: a null text has no words (so it fails); a null host is a host of its own;
-with no host, one host or equal rates the prior is weak (one pseudo document at the
-corpus rate); equal rows are counted each; texts are counted whole; an empty table gives an empty
+one host or hosts of equal rates have the strongest prior; equal rows are counted each; texts are counted whole; an empty table gives an empty
 result; other columns pass through; those named like one of ours get the ending "__in".
 """
 
@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import WordHashes, materialise, mixed, picked
+from .common import WordHashes, fresh, materialise, mixed
 
 WINDOW = 5
 SYMBOLS = "#*$%&|<>"
@@ -96,33 +96,54 @@ def other_failed() -> Column:
     return (2 * F.col("n_symbols") > words) | (5 * F.col("n_dup_lines") > words) | (F.col("word_chars") < 2 * words) | (F.col("word_chars") > 40 * words)
 
 
-def host_rates(measured: DataFrame, host_col: str = "source") -> DataFrame:
-    """host, docs, failures, rate (shrunk by the empirical beta prior), in whole-number sums."""
+def host_rates(measured: DataFrame, host_col: str = "source", strongest: float = 50.0) -> DataFrame:
+    """host, docs, failures, rate (posterior mean), low (posterior mean less two standard deviations), typical and spread of all hosts.
+
+    The beta prior is fitted by moments: the variance between hosts is what is left of that
+    of their raw rates without the part that counting causes. It weighs at least one
+    and at most `strongest` documents, so that hosts that are all alike can't hide one that isn't.
+    """
     bad = base_failed() | other_failed()
     h = measured.groupBy(F.col(f"`{host_col}`").alias("host")).agg(F.count(F.lit(1)).alias("docs"), F.sum(bad.cast("long")).alias("failures"))
-    h = materialise(h, "hosts")
-    raw = F.col("failures") / F.col("docs")
-    m = h.agg((F.sum("failures") / F.sum("docs")).alias("mean"), F.var_pop(raw).alias("var")).first()
-    mean, var = (m["mean"] or 0.0), (m["var"] or 0.0)
-    # moments of a beta: strength = mean (1 - mean) / var - 1, kept between 1 and 1000 documents
-    strength = min(1000.0, max(1.0, mean * (1 - mean) / var - 1 if var > 0 else 1.0))
-    return h.select("host", "docs", "failures", ((F.col("failures") + F.lit(mean * strength)) / (F.col("docs") + F.lit(strength))).alias("rate"))
+    h = materialise(h, "hosts").withColumn("raw", F.col("failures") / F.col("docs"))
+    m = h.agg((F.sum("failures") / F.sum("docs")).alias("mean"), F.var_pop("raw").alias("var"), F.avg(1 / F.col("docs")).alias("few"), F.percentile_approx("raw", 0.5, 10_000).alias("median")).first()
+    mean, median = float(m["mean"] or 0.0), float(m["median"] or 0.0)
+    between = float(m["var"] or 0.0) - mean * (1 - mean) * float(m["few"] or 0.0)
+    strength = min(strongest, max(1.0, mean * (1 - mean) / between - 1)) if between > 0 else strongest
+    off = h.agg(F.percentile_approx(F.abs(F.col("raw") - median), 0.5, 10_000)).first()[0] or 0.0
+    n = F.col("docs") + F.lit(strength)
+    rate = (F.col("failures") + F.lit(mean * strength)) / n
+    h = h.withColumn("rate", rate).withColumn("low", F.col("rate") - 2 * F.sqrt(F.col("rate") * (1 - F.col("rate")) / (n + 1)))
+    return h.select("host", "docs", "failures", "rate", "low", F.lit(median).alias("typical"), F.lit(1.4826 * float(off)).alias("spread"))
+
 
+def bad_hosts(rates: DataFrame, worst: float = 0.5, spreads: float = 6.0) -> DataFrame:
+    """Hosts that almost surely fail more often than not, and far more often than hosts of this corpus do."""
+    return rates.where(F.col("low") > F.greatest(F.lit(worst), F.col("typical") + spreads * F.col("spread")))
 
-def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", worst: float = 0.8) -> DataFrame:
-    """docs with the counts, base_failed, host_rejected and kept.
 
-    The documents are counted twice, once for the hosts and once for the result: that
-    is cheaper than moving them. The host table is written once; its rejected rows are
-    broadcast up to BROADCAST_HOSTS of them and joined by a shuffle beyond that.
+def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", worst: float = 0.5, with_text: bool = True) -> DataFrame:
+    """docs with the counts, base_failed, host_rejected and kept; without the text unless with_text.
+
+    The documents are counted once: what is counted is written, with the columns of the
+    result, and serves the hosts and the verdicts. Rejected hosts are broadcast up to BROADCAST_HOSTS
+    of them and joined by a shuffle beyond that.
     """
-    clash = [c for c in docs.columns if c in {*COUNTS, "base_failed", "host_rejected", "kept"}]
-    docs = docs.withColumnsRenamed({c: f"{c}__in" for c in clash})
-    lean = picked(docs, text=text_col, source=host_col)
-    bad = host_rates(measure(lean)).where(F.col("rate") > worst).select("host", F.lit(True).alias("host_rejected"))
+    clash = renamed_columns(docs)
+    docs = docs.withColumnsRenamed(clash)
+    text_col, host_col = clash.get(text_col, text_col), clash.get(host_col, host_col)
+    measured = measure(docs, text_col)
+    measured = materialise(measured if with_text else measured.drop(text_col), "measured")
+    host, mark = fresh(measured.columns, "bad_host"), fresh(measured.columns, "bad_mark")
+    bad = bad_hosts(host_rates(measured, host_col), worst).select(F.col("host").alias(host), F.lit(True).alias(mark))
     if bad.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
         bad = F.broadcast(bad)
-    d = measure(docs, text_col)
-    out = d.join(bad, d[host_col].eqNullSafe(bad["host"]), "left").drop("host")
-    out = out.withColumn("host_rejected", F.coalesce("host_rejected", F.lit(False))).withColumn("base_failed", base_failed())
+    out = measured.join(bad, measured[f"`{host_col}`"].eqNullSafe(bad[host]), "left").drop(host)
+    out = out.withColumn("host_rejected", F.coalesce(mark, F.lit(False))).drop(mark).withColumn("base_failed", base_failed())
     return out.withColumn("kept", ~F.col("base_failed") & ~F.col("host_rejected"))
+
+
+def renamed_columns(docs: DataFrame) -> dict[str, str]:
+    """The columns of docs that are named like one of ours, and what judge() calls them."""
+    ours = {*COUNTS, "base_failed", "host_rejected", "kept"}
+    return {c: fresh([x for x in docs.columns if x != c], f"{c}__in") for c in docs.columns if c.lower() in ours}
