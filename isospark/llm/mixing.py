@@ -27,6 +27,8 @@ from pyspark.sql import functions as F
 
 from .common import WORD, materialise, picked
 
+#: Parts that the order of blocks of one source and copy is split into (three hexadecimal digits).
+SLOTS = 16**3
 #: Up to this many sources the plan table is broadcast; beyond it, it is joined by a shuffle.
 BROADCAST_SOURCES = 100_000
 
@@ -84,6 +86,24 @@ def source_plan(lean: DataFrame, repetitions: float | None = 2.0, entropy: float
     return out.withColumn("rest", F.round((F.col("epochs") - F.col("full")) * F.col("tokens")).cast("long")).withColumn("alpha", F.lit(alpha))
 
 
+def ordered_blocks(b: DataFrame) -> DataFrame:
+    """b_source, b_copy, b_block, block_place, before (tokens of the blocks in front) of the blocks of each source and copy, ordered by turn.
+
+    A turn is a digest, so its first digits split the blocks of any source into SLOTS parts of about
+    equal size that follow one another: windows run inside a part, and over the sums of parts.
+    """
+    slot = F.substring("turn", 1, 3)
+    b = materialise(b.select(F.col("source").alias("b_source"), F.col("copy").alias("b_copy"), F.col("block").alias("b_block"), "turn", "block_tokens", slot.alias("slot")), "blocks")
+    upto = Window.partitionBy("b_source", "b_copy").orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)
+    parts = b.groupBy("b_source", "b_copy", "slot").agg(F.sum("block_tokens").alias("t"), F.count(F.lit(1)).alias("n"))
+    front = lambda c: F.coalesce(F.sum(c).over(upto), F.lit(0))
+    parts = parts.select(F.col("b_source").alias("p_source"), F.col("b_copy").alias("p_copy"), F.col("slot").alias("p_slot"), front("t").alias("t"), front("n").alias("n"))
+    along = Window.partitionBy("b_source", "b_copy", "slot").orderBy("turn", "b_block")
+    inside = b.withColumn("k", F.row_number().over(along)).withColumn("s", F.sum("block_tokens").over(along) - F.col("block_tokens"))
+    out = inside.join(parts, F.col("b_source").eqNullSafe(F.col("p_source")) & (F.col("b_copy") == F.col("p_copy")) & (F.col("slot") == F.col("p_slot")))
+    return out.select("b_source", "b_copy", "b_block", (F.col("n") + F.col("k")).cast("int").alias("block_place"), (F.col("t") + F.col("s")).alias("before"))
+
+
 def mix(docs: DataFrame, repetitions: float | None = 2.0, entropy: float | None = None, budget: int | None = None, block_docs: int = 1024, seed: int = 7, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
     """One row for each placed copy: doc_id, source, copy, n_tokens, block, block_place, place.
 
@@ -100,8 +120,7 @@ def mix(docs: DataFrame, repetitions: float | None = 2.0, entropy: float | None
     turn = F.md5(F.concat_ws("|", F.col("copy").cast("string"), F.col("block").cast("string"), F.coalesce("source", F.lit(""))))
     d = d.withColumn("order", F.md5(F.concat_ws("|", F.col("copy").cast("string"), "h"))).withColumn("turn", turn)
     b = d.groupBy("source", "copy", "block", "turn").agg(F.sum("n_tokens").alias("block_tokens"))
-    along = Window.partitionBy("source", "copy").orderBy("turn", "block")
-    b = b.select(F.col("source").alias("b_source"), F.col("copy").alias("b_copy"), F.col("block").alias("b_block"), F.row_number().over(along).alias("block_place"), (F.sum("block_tokens").over(along) - F.col("block_tokens")).alias("before"))
+    b = ordered_blocks(b)
     within = Window.partitionBy("source", "copy", "block").orderBy("order", "doc_id", "n_tokens")
     d = d.withColumn("place", F.row_number().over(within)).withColumn("inside", F.sum("n_tokens").over(within.rowsBetween(Window.unboundedPreceding, 0)) - F.col("n_tokens"))
     d = d.join(b, F.col("source").eqNullSafe(F.col("b_source")) & (F.col("copy") == F.col("b_copy")) & (F.col("block") == F.col("b_block")))
