@@ -25,9 +25,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import picked
+from .common import bound, picked, running
 
 OPEN, CLOSE = "### ", "</turn>\n"
+#: Code points of a strip, see read_back.
+STRIP = 4096
 #: The roles that have a label of their own.
 LABELS = {"assistant": "Assistant", "user": "User", "system": "System"}
 
@@ -62,12 +64,11 @@ def render(role: Column, body: Column) -> Column:
 
 def parse(text: Column) -> Column:
     """array<struct<role, text>>; null where the text doesn't follow the grammar."""
-    pieces = F.split(text, "</turn>\n", -1)
-    turns = F.slice(pieces, 1, F.greatest(F.size(pieces) - 1, F.lit(0)))
     shown = lambda p: F.substring_index(F.substring(p, len(OPEN) + 1, 1 << 30), ": ", 1)
     fine = lambda p: p.startswith(OPEN) & p.contains(": ") & ~F.substring(p, len(OPEN) + 1, 1 << 30).contains(OPEN)
-    got = F.transform(turns, lambda p: F.struct(role_of(shown(p)).alias("role"), unescape(F.substr(p, F.char_length(shown(p)) + F.lit(len(OPEN) + 3))).alias("text")))
-    return F.when((F.element_at(pieces, -1) == "") & F.forall(turns, fine), got)
+    turn = lambda p: F.struct(role_of(shown(p)).alias("role"), unescape(F.substr(p, F.char_length(shown(p)) + F.lit(len(OPEN) + 3))).alias("text"))
+    turns = lambda pieces: F.slice(pieces, 1, F.greatest(F.size(pieces) - 1, F.lit(0)))
+    return bound(F.split(text, "</turn>\n", -1), lambda ps: F.when((F.element_at(ps, -1) == "") & F.forall(turns(ps), fine), F.transform(turns(ps), turn)))
 
 
 def rendered_turns(turns: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn", role_col: str = "role", text_col: str = "text") -> DataFrame:
@@ -91,21 +92,23 @@ def chat_format(turns: DataFrame, conv_col: str = "conv_id", turn_col: str = "tu
     head = F.char_length(label(F.col("role"))) + F.lit(len(OPEN) + 2)
     t = t.select("conv_id", F.floor(F.col("turn") / F.lit(block)).alias("blk"), F.struct("turn", "role", "text", "rendered", chars.alias("n"), head.alias("head")).alias("r"))
     b = t.groupBy("conv_id", "blk").agg(F.array_sort(F.collect_list("r")).alias("rs"))
-    start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<start:bigint,end:bigint>>").alias("spans"))
-    step = lambda a, r: F.struct(
-        (a["at"] + r["n"]).alias("at"),
-        F.when(r["role"] == "assistant", F.concat(a["spans"], F.array(F.struct((a["at"] + r["head"]).alias("start"), (a["at"] + r["n"] - F.lit(len(CLOSE))).alias("end"))))).otherwise(a["spans"]).alias("spans"),
-    )
-    b = b.select("conv_id", "blk", F.array_join(F.col("rs.rendered"), "").alias("text"), F.aggregate("rs", start, step).alias("s"))
-    c = b.groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("blk", "text", "s"))).alias("bs"))
-    moved = lambda a, x: F.struct(
-        (a["at"] + x["s"]["at"]).alias("at"),
-        F.concat(a["spans"], F.transform(x["s"]["spans"], lambda p: F.struct((p["start"] + a["at"]).alias("start"), (p["end"] + a["at"]).alias("end")))).alias("spans"),
-    )
-    return c.select("conv_id", F.array_join(F.col("bs.text"), "").alias("formatted"), F.aggregate("bs", start, moved, lambda a: a["spans"]).alias("loss_spans"))
+    body = lambda r, at: F.when(r["role"] == "assistant", F.struct((at + r["head"]).alias("start"), (at + r["n"] - F.lit(len(CLOSE))).alias("end")))
+    spans = F.filter(F.zip_with("rs", running(F.transform("rs", lambda r: r["n"].cast("bigint"))), body), lambda x: x.isNotNull())
+    b = b.select("conv_id", "blk", F.array_join(F.col("rs.rendered"), "").alias("text"), F.aggregate("rs", F.lit(0).cast("long"), lambda a, r: a + r["n"]).alias("n"), spans.alias("spans"))
+    c = b.groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("blk", "text", "n", "spans"))).alias("bs"))
+    moved = lambda x, at: F.transform(x["spans"], lambda p: F.struct((p["start"] + at).alias("start"), (p["end"] + at).alias("end")))
+    return c.select("conv_id", F.array_join(F.col("bs.text"), "").alias("formatted"), F.flatten(F.zip_with("bs", running(F.col("bs.n")), moved)).alias("loss_spans"))
 
 
 def read_back(formatted: DataFrame) -> DataFrame:
-    """conv_id, turns (parsed), masked (text under the loss mask as an array), of chat_format's result."""
-    cut = F.transform("loss_spans", lambda s: unescape(F.substr(F.col("formatted"), (s["start"] + 1).cast("int"), (s["end"] - s["start"]).cast("int"))))
-    return formatted.select("conv_id", "formatted", parse(F.col("formatted")).alias("turns"), cut.alias("masked"))
+    """conv_id, turns (parsed), masked (text under the loss mask as an array), of chat_format's result.
+
+    The formatted text is cut into strips of STRIP code points first, and a span from the strips that
+    it touches: walking to every span from the start would be quadratic.
+    """
+    first = lambda s: F.floor(s["start"] / STRIP).cast("int")
+    last = lambda s: F.floor((s["end"] - 1) / STRIP).cast("int")
+    part = lambda strips, s: F.array_join(F.slice(strips, first(s) + 1, F.greatest(last(s) - first(s) + 1, F.lit(0))), "")
+    cut = lambda strips: F.transform("loss_spans", lambda s: unescape(F.substr(part(strips, s), (s["start"] % STRIP).cast("int") + 1, (s["end"] - s["start"]).cast("int"))))
+    masked = bound(F.regexp_extract_all("formatted", F.lit("(?s).{1,%d}" % STRIP), 0), cut)
+    return formatted.select("conv_id", "formatted", parse(F.col("formatted")).alias("turns"), masked.alias("masked"))
