@@ -27,6 +27,22 @@ def winners(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sal
     return local.groupBy("digest", "text").agg(F.max("id").alias("keep_id"), F.sum("n").alias("group_size"))
 
 
+def one_row_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", salts: int = 16) -> DataFrame:
+    """docs with one whole row of each text: the one with the largest id; of rows that share it, the largest by a hash of their columns.
+
+    Rows travel with their columns through the same stages, so nothing has to be found again.
+    """
+    names = docs.columns
+    rest = [F.col(f"`{c}`") for c in names if c != text_col and "map" not in docs.schema[c].dataType.simpleString()]
+    packed = F.struct(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names) if c != text_col])
+    text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
+    d = docs.select(F.unhex(F.sha2(text, 256)).alias("digest"), text.alias("text"), F.col(f"`{text_col}`").isNull().alias("missing"), F.struct(F.col(f"`{id_col}`").alias("id"), F.xxhash64(*rest, F.col(f"`{text_col}`").isNull()).alias("h")).alias("rank"), packed.alias("row"))
+    best = lambda d, *keys: d.groupBy(*keys).agg(F.max_by(F.struct("rank", "missing", "row"), "rank").alias("b")).select("digest", "text", "b.*")
+    local = best(d, "digest", F.pmod(F.hash("rank"), F.lit(salts)).alias("salt"), "text")
+    won = best(local, "digest", "text")
+    return won.select(*[(F.when(~F.col("missing"), F.col("text")) if c == text_col else F.col(f"row.c{i}")).alias(c) for i, c in enumerate(names)])
+
+
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", salts: int = 16) -> DataFrame:
     """Each row of docs: doc_id, digest (binary), keep_id, group_size, kept.
 

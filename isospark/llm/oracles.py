@@ -48,10 +48,13 @@ m AS (SELECT doc_id, source, CAST(len(ws) AS BIGINT) AS n_words, CAST(length(arr
 f AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed,
   2 * n_symbols > greatest(n_words, 1) OR 5 * n_dup_lines > greatest(n_words, 1) OR word_chars < 2 * greatest(n_words, 1) OR word_chars > 40 * greatest(n_words, 1) AS other FROM m),
 h AS (SELECT source, count(*) AS docs, sum(CAST(base_failed OR other AS INTEGER)) AS bad FROM f GROUP BY source),
-k AS (SELECT sum(bad) / sum(docs) AS mean, var_pop(bad / docs) AS v FROM h),
-z AS (SELECT mean, CASE WHEN v > 0 THEN least(1000.0, greatest(1.0, mean * (1 - mean) / v - 1)) ELSE 1.0 END AS strength FROM k)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT (bad + mean * strength) / (docs + strength) > 0.8 AS kept
-FROM f JOIN h USING (source), z
+k AS (SELECT sum(bad) / sum(docs) AS mean, var_pop(bad / docs) AS v, avg(1 / docs) AS few, quantile_disc(bad / docs, 0.5) AS typical FROM h),
+z AS (SELECT mean, typical, v - mean * (1 - mean) * few AS between_hosts, (SELECT quantile_disc(abs(bad / docs - typical), 0.5) FROM h) AS off FROM k),
+q AS (SELECT *, CASE WHEN between_hosts > 0 THEN least(50.0, greatest(1.0, mean * (1 - mean) / between_hosts - 1)) ELSE 50.0 END AS strength FROM z),
+r AS (SELECT source, typical, off, docs + strength AS n, (bad + mean * strength) / (docs + strength) AS rate FROM h, q)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT base_failed AND NOT rate - 2 * sqrt(rate * (1 - rate) / (n + 1)) > greatest(0.5, typical + 6.0 * 1.4826 * off) AS kept
+FROM f JOIN r ON f.source IS NOT DISTINCT FROM r.source
 """
 
 OP9 = """

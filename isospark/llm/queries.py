@@ -23,8 +23,9 @@ def op2_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     r = pii.find_personal_data(table(spark, sf_dir, "documents"))
-    counts = [F.size(k).cast("long").alias(f"n_{k}") for k in pii.KINDS]
-    return r.select("doc_id", *counts, F.sha2(pii.shown(pii.KINDS), 256).alias("base_sha256"), pii.shown([*pii.KINDS, "id"]).alias("spans"))
+    counts_of = [F.size(k) for k in pii.KINDS]
+    counts = [c.cast("long").alias(f"n_{k}") for k, c in zip(pii.KINDS, counts_of)]
+    return r.select("doc_id", *counts, F.sha2(pii.shown(pii.KINDS), 256).alias("base_sha256"), pii.shown([*pii.KINDS, "id"]).alias("spans"), F.size("id").cast("long").alias("n_id"), (sum(counts_of) + F.size("id")).cast("long").alias("n_spans"))
 
 
 def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -47,7 +48,7 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.judge(table(spark, sf_dir, "documents").select("doc_id", "text", "source")).select("doc_id", *quality.COUNTS, "base_failed", "kept")
+    return quality.judge(table(spark, sf_dir, "documents").select("doc_id", "text", "source"), with_text=False).select("doc_id", *quality.COUNTS, "base_failed", "kept")
 
 
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -124,6 +124,42 @@ def test_context_discovers_identifiers(spark):
     assert r[50] == [(27, 36)] and not r[51] and not r[52] and not r[0]
 
 
+def test_context_discovers_secrets(spark, sf01, docs):
+    """On the given table: what stands behind a mark that random strings follow, and keys that begin alike, all found and nothing else."""
+    import re
+
+    want = {}
+    for r in docs:
+        spans = [(m.start(1), m.end(1)) for m in re.finditer(r'(?:token = "|password=)([0-9a-z]+)|(?=AKIA)', r.text or "") if m[1]]
+        spans += [m.span() for m in re.finditer(r"(?<![A-Z0-9])AKIA[A-Z0-9]{16}(?![A-Z0-9])", r.text or "")]
+        want[r.doc_id] = sorted(spans)
+    rows = queries.op3_personal_data(spark, sf01).collect()
+    have = {r.doc_id: [tuple(map(int, x.split(":")[1:])) for x in r.spans.split(",") if x.startswith("id:")] for r in rows}
+    assert have == want and sum(map(bool, want.values())) > 10
+    assert all(r.n_spans == r.n_email + r.n_ip + r.n_card + r.n_phone + r.n_id and r.n_id == len(want[r.doc_id]) for r in rows)
+
+
+def test_positions_are_linear_in_matches(spark):
+    """Running sums in blocks, spans apart from others, against plain versions."""
+    import time
+
+    from isospark.llm.common import running
+
+    rnd = random.Random(12)
+    rows = [(i, [rnd.randint(0, 9) for _ in range(n)]) for i, n in enumerate([0, 1, 255, 256, 257, 1000])]
+    df = spark.createDataFrame(rows, "i int, v array<bigint>")
+    for r in df.select("i", "v", running(F.col("v")).alias("s"), running(F.col("v"), F.greatest, -1, 7).alias("m")).collect():
+        assert r.s == [sum(r.v[:k]) for k in range(len(r.v))] and r.m == [max([-1, *r.v[:k]]) for k in range(len(r.v))]
+    seconds = []
+    for n in (6_000, 12_000):
+        text = " ".join(f"a{i}@b.cd 1.2.3.{i % 300} x{i:07d}" for i in range(n))
+        began = time.perf_counter()
+        x = pii.find_personal_data(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+        seconds.append(time.perf_counter() - began)
+        assert {k: [tuple(s) for s in x[k]] for k in pii.KINDS} == brute.private(text)
+    assert seconds[1] < 3 * seconds[0] + 2
+
+
 def test_bpe_matches_library(spark, sf01, docs):
     from tokenizers import Tokenizer
 
@@ -302,6 +338,30 @@ def test_quality(spark, sf01, docs):
         assert have[r.doc_id] == (*want, not want[-1])  # no host here fails as a whole
 
 
+def test_bad_host_among_hosts_that_are_alike(spark):
+    """Forty hosts of a hundred documents with equal rates, and one that always fails: the prior doesn't hide it."""
+    good = " ".join(f"word{i}" for i in range(30))
+    rows = [(h * 100 + i, good if i % 10 else "x", "en", f"host{h}", 1) for h in range(40) for i in range(100)] + [(9000 + i, good if i % 8 == 0 else "bad", "en", "farm", 1) for i in range(100)]
+    r = quality.judge(spark.createDataFrame(rows, DOC)).groupBy("source").agg(F.max("host_rejected").alias("bad")).collect()
+    assert {x.source for x in r if x.bad} == {"farm"}
+
+
+def test_quality_keeps_clashing_columns(spark):
+    rows = [(1, "a b c", "s", "mine", 7, True)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string, host string, n_words int, Kept boolean")
+    r = quality.judge(d).first()
+    assert (r["host"], r["n_words__in"], r["Kept__in"], r["n_words"]) == ("mine", 7, True, 3)
+    assert "text" not in quality.judge(d, with_text=False).columns
+
+
+def test_one_row_of_each_text(spark):
+    rows = [(1, "a", "x", {"k": 1}), (1, "a", "x", {"k": 1}), (2, "a", None, None), (2, "a", "y", None), (None, "a", "z", None), (3, None, "n", None), (2, "", "e", None), (None, "q", "1", None), (None, "q", "2", None), (1, "b", "same id", None)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, copies string, m map<string,int>").repartition(4)
+    r = sorted(map(tuple, exact_dedup.one_row_each(d, salts=2).select("doc_id", "text", "copies").collect()), key=str)
+    assert [x for x in r if x[1] not in ("a", "q")] == [(1, "b", "same id"), (3, None, "n")]
+    assert [x[0] for x in r if x[1] in ("a", "q")] in ([2, None], [None, 2]) and len(r) == 4
+
+
 def test_quality_hosts(spark):
     good = " ".join(f"word{i}" for i in range(30))
     rows = [(i, good if i % 10 else "x", "en", f"host{i % 7}", 1) for i in range(700)] + [(1000 + i, good if i == 7 else "bad", "en", "farm", 1) for i in range(200)] + [(2000, "tiny", "en", "new", 1)]
@@ -344,6 +404,20 @@ def test_chat_round_trip(spark):
     assert len(r) == len(want)
 
 
+def test_chat_is_linear_in_turns(spark):
+    import time
+
+    seconds = []
+    for n in (8_000, 16_000):
+        d = spark.range(n).select(F.lit(1).alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") % 2 == 1, "assistant").otherwise("user").alias("role"), F.concat(F.lit("\u00e9 ### said "), F.repeat(F.lit("x"), (F.col("id") % 60).cast("int")), F.col("id").cast("string")).alias("text"))
+        began = time.perf_counter()
+        r = chat_format.read_back(chat_format.chat_format(d)).first()
+        seconds.append(time.perf_counter() - began)
+        want = [f"\u00e9 ### said {'x' * (i % 60)}{i}" for i in range(n)]
+        assert [t.text for t in r.turns] == want and r.masked == want[1::2]
+    assert seconds[1] < 3 * seconds[0] + 2 and seconds[1] < 40
+
+
 def test_odd_rows(spark, odd):
     rows = [(r.doc_id, r.text) for r in odd.collect()]
     text = lambda t: t or ""
