@@ -10,41 +10,42 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isospark.llm import bpe, exact_dedup, mixing, near_dedup, quality
-from isospark.llm.common import materialise
-
-
-def keep(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """The rows of docs whose doc_id is among ids (a null id among them keeps null ids)."""
-    kept = ids.select(F.col("doc_id").alias("kept_id"))
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["kept_id"]), "left_semi")
+from isospark.llm.common import fresh, materialise, numbered
 
 
 def rule_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass their own rules and whose source isn't rejected as a whole."""
-    return quality.judge(docs).where("kept").select(*docs.columns)
+    """Rows that pass their own rules and whose source isn't rejected as a whole. A null text fails; a null source is a source."""
+    ours = quality.renamed_columns(docs)
+    return quality.judge(docs).where("kept").select(*[F.col(f"`{ours.get(c, c)}`").alias(c) for c in docs.columns])
 
 
 def one_of_equals(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of identical texts, the row with the largest doc_id."""
-    return keep(docs, exact_dedup.winners(docs).select(F.col("keep_id").alias("doc_id")))
+    """Of rows with identical texts (null counts as empty), one: that with the largest doc_id. Repeated rows become one."""
+    return exact_dedup.one_row_each(docs)
 
 
 def one_of_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each near-duplicate class, the document with the least doc_id."""
-    classes = near_dedup.near_classes(docs)
-    return keep(docs, classes.where(F.col("doc_id").eqNullSafe(F.col("class_id"))))
+    """Of each near-duplicate class of rows, the one with the least doc_id (a null one last, then the first row). Rows without words stay."""
+    row = fresh(docs.columns, "row")
+    rows = numbered(docs, row)
+    classes = near_dedup.near_classes(rows, id_col=row).select(F.col("doc_id").alias(row), "class_id")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", row)).alias("first")
+    kept = rows.select(row, "doc_id").join(classes, row).groupBy("class_id").agg(first).select(F.col(f"first.{row}").alias(row))
+    return rows.join(kept, row, "left_semi").select(*[f"`{c}`" for c in docs.columns])
 
 
 def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document once, and again as often as the weight of its source asks for (twice at most)."""
-    again = mixing.mix(docs, repetitions=2.0).groupBy("doc_id", "source").agg(F.countDistinct("copy").alias("copies"))
-    again = again.select(F.col("doc_id").alias("mix_id"), F.col("source").alias("mix_source"), "copies")
-    out = docs.join(again, docs["doc_id"].eqNullSafe(again["mix_id"]) & docs["source"].eqNullSafe(again["mix_source"]))
-    return out.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*docs.columns)
+    """Each row once, and again as often as the weight of its source asks for (twice at most). A null source is a source; a text without tokens stays."""
+    row = fresh(docs.columns, "row")
+    rows = numbered(docs, row)
+    times = fresh([*docs.columns, row], "copies")
+    copies = mixing.mix(rows, repetitions=2.0, id_col=row).groupBy(F.col("doc_id").alias(row)).agg(F.count(F.lit(1)).alias(times))
+    out = rows.join(copies, row).withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times).cast("int"))))
+    return out.select(*[f"`{c}`" for c in docs.columns])
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, ids, n_tokens and a digest of the text that the ids decode to."""
+    """doc_id, ids, n_tokens and a digest of the text that the ids decode to, of each row. A null text has no ids."""
     r = bpe.bpe_decode(bpe.bpe_encode(docs))
     return r.select("doc_id", "ids", F.size("ids").cast("long").alias("n_tokens"), F.sha2("text", 256).alias("decoded_sha256"))
 
