@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..shared import materialise
 from . import mesh, raster
@@ -18,14 +19,14 @@ STAGES = ("active", "cells", "mesh", "frame")
 def isosurface(store: DataFrame | CompactIndex, spec: GridSpec, lam, upto: str = "frame", cam: raster.Camera | None = None, p: int | None = None, engine: str = "arrow") -> DataFrame:
     """The result of one stage. store: metacells with values (and disk), or an index whose placed relation holds them.
 
-    With p, the rows of a disk lie in the partition of that number, and every stage up to
-    the local frames is narrow; the merge of frames is the only exchange.
+    Every stage up to the local frames is narrow, with rows as the store holds them; the
+    merge of frames is the only exchange. Rows without a disk are dealt to p of them by id (p: else unused).
     """
     if upto not in STAGES:
         raise ValueError(f"upto is one of {STAGES}")
     rows = active_metacells(store, lam, strict=True) if isinstance(store, CompactIndex) else active(store, lam, strict=True)
-    if p:
-        rows = rows.repartitionById(p, "disk")
+    if p and "disk" not in rows.columns:
+        rows = rows.withColumn("disk", F.pmod("mc_id", F.lit(p)).cast("int"))
     if upto == "active":
         return rows
     if upto == "cells":
@@ -35,7 +36,7 @@ def isosurface(store: DataFrame | CompactIndex, spec: GridSpec, lam, upto: str =
         return surface
     if cam is None:
         raise ValueError("a frame needs a camera")
-    return raster.composite(raster.render(surface, cam))
+    return raster.composite(raster.local_frames(surface, cam))
 
 
 def timed_isosurface(store: DataFrame | CompactIndex, spec: GridSpec, lam, cam: raster.Camera, p: int | None = None, record_bytes: int = 734, serial_seconds: float | None = None) -> dict[str, float]:
@@ -46,7 +47,7 @@ def timed_isosurface(store: DataFrame | CompactIndex, spec: GridSpec, lam, cam:
     with t.phase("triangulation"):
         surface = materialise(mesh.triangulate(rows, spec, lam, "arrow"), "mesh")
     with t.phase("rendering"):
-        frames = materialise(raster.render(surface, cam), "frames")
+        frames = materialise(raster.local_frames(surface, cam), "frames")
     with t.phase("compositing"):
         t.close(raster.composite(frames))
     n = rows.count()

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -44,9 +46,43 @@ def fragments(mesh: DataFrame, cam: Camera) -> DataFrame:
     return m.select("disk", "px", "py", F.round(depth, 9).alias("depth"), "shade", "mc_id", "cell", "tri")
 
 
+def front(table: pa.Table, keys: list[str]) -> pa.Table:
+    """The front-most row for each key; ties by shade, block, cell, triangle."""
+    cols = [table.column(c).to_numpy(zero_copy_only=False) for c in (*reversed(PIXEL), *reversed(keys))]
+    order = np.lexsort(cols)
+    new = np.zeros(len(order), dtype=bool)
+    new[:1] = True
+    for c in cols[-len(keys) :]:
+        new[1:] |= np.diff(c[order]) != 0
+    return table.take(pa.array(order[new]))
+
+
+def local_nearest(df: DataFrame, keys: list[str], rows: int = 200_000) -> DataFrame:
+    """A depth buffer in each task: what it holds is bounded by the frame, whatever the number of fragments."""
+    d = df.select(*keys, *PIXEL)
+
+    def run(batches):
+        held, n = [], 0
+        for batch in batches:
+            held.append(batch)
+            n += batch.num_rows
+            if n >= rows:
+                held = front(pa.Table.from_batches(held), keys).to_batches()
+                n = min(sum(b.num_rows for b in held), rows // 2)
+        if held:
+            yield from front(pa.Table.from_batches(held), keys).to_batches()
+
+    return d.mapInArrow(run, d.schema)
+
+
 def nearest(df: DataFrame, keys: list[str]) -> DataFrame:
-    """The front-most fragment for each key; ties by shade, block, cell, triangle. Partial sums make it local first."""
-    return df.groupBy(*keys).agg(F.min(F.struct(*PIXEL)).alias("f")).select(*keys, "f.*")
+    """The front-most fragment for each key: local depth buffers, one exchange of their pixels, and buffers again."""
+    return local_nearest(local_nearest(df, keys).repartition(*keys), keys)
+
+
+def local_frames(mesh: DataFrame, cam: Camera) -> DataFrame:
+    """Frames of what each task holds, by disk: narrow. A disk that lies in several tasks has several, which any merge joins."""
+    return local_nearest(fragments(mesh, cam), ["disk", "px", "py"])
 
 
 def render(mesh: DataFrame, cam: Camera) -> DataFrame:
@@ -60,9 +96,10 @@ def composite(frames: DataFrame) -> DataFrame:
 
 
 def tile_frames(frames: DataFrame, cam: Camera, tx: int = 2, ty: int = 2) -> DataFrame:
-    """The same frame, dealt to the servers of a tiled wall: tile, px, py, ..."""
+    """The same frame, dealt to the servers of a tiled wall: tile, px, py, ... A tile's pixels are in one partition."""
     tile = F.expr(f"py div {-(-cam.h // ty)}") * tx + F.expr(f"px div {-(-cam.w // tx)}")
-    return nearest(frames.withColumn("tile", tile.cast("int")).repartition("tile"), ["tile", "px", "py"])
+    keys = ["tile", "px", "py"]
+    return local_nearest(local_nearest(frames.withColumn("tile", tile.cast("int")), keys).repartition("tile"), keys)
 
 
 def composite_tree(frames: DataFrame, disks: int, fanin: int = 2) -> DataFrame:
