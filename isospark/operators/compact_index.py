@@ -9,13 +9,13 @@ Every function works for each group of `by` (steps, disks) on its own.
 from __future__ import annotations
 
 from collections.abc import Sequence
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.trees import centre_shift, height, level_of, node_of
-from ..shared import SMALL, global_position, materialise
+from ..shared import SMALL, global_position, materialise, position_within
 from .spanspace import endpoints
 
 
@@ -31,6 +31,7 @@ class CompactIndex:
     n: int = 0
     shift: int = 0
     splitters: tuple = ()
+    known: dict = field(default_factory=dict)  # small tables that lookups have fetched once
 
 
 def assign_nodes(iv: DataFrame, ends: DataFrame, by: Sequence[str] = (), shift: int = 0, n: int | None = None) -> DataFrame:
@@ -49,10 +50,7 @@ def layout_order() -> list:
 
 def place(assigned: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     """pos of each metacell on disk: root first, inside a node by vmax falling, inside a brick by vmin rising."""
-    if by:
-        w = Window.partitionBy(*by).orderBy(*layout_order())
-        return assigned.withColumn("pos", (F.row_number().over(w) - 1).cast("long"))
-    return global_position(assigned, layout_order())
+    return position_within(assigned, by, layout_order())
 
 
 def bricks_of(placed: DataFrame, by: Sequence[str] = (), key: str = "vmax") -> DataFrame:
@@ -76,8 +74,8 @@ def build_compact_index(iv: DataFrame, variant: str = "static", by: Sequence[str
     ends = materialise(ends, "ends") if by else ends
     n = ends.count()
     shift = centre_shift(n) if centre and not by else 0
-    placed = place(assign_nodes(iv, ends, by, shift, n), by)
-    placed = materialise(placed, "placed") if by else placed
+    # written with its positions, in their order: ranges of pos reach the scan
+    placed = materialise(place(assign_nodes(iv, ends, by, shift, n), by), "placed")
     bricks = bricks_of(placed, by)
     splits = ends.select(*by, (F.col("rank") + shift).alias("node"), F.col("v").alias("split"))
     return CompactIndex(ends, placed, bricks, nodes_of(bricks, splits, by), "static", 0 if by else n, shift)
@@ -138,7 +136,7 @@ def build_truncated(iv: DataFrame, tree_height: int = 6) -> CompactIndex:
     a = a.withColumn("level", F.when(crossing, level_of(F.col("lo"), F.col("hi"))).otherwise(-1))
     a = a.withColumn("node", F.when(crossing, node_of(F.col("lo"), F.col("hi"))).otherwise(-F.col("lo")))
     a = a.withColumn("bin", F.when(crossing, F.col("hi")).otherwise(0))
-    placed = global_position(a, [F.desc("level"), F.col("node"), F.desc("bin"), F.col("vmin"), F.col("mc_id")])
+    placed = materialise(global_position(a, [F.desc("level"), F.col("node"), F.desc("bin"), F.col("vmin"), F.col("mc_id")]), "placed")
     bricks = bricks_of(placed, key="bin")
     splits = iv.sparkSession.createDataFrame(list(enumerate(cuts, 1)), f"node long, split {iv.schema['vmin'].dataType.simpleString()}")
     return CompactIndex(splits.select(F.col("split").alias("v"), F.col("node").alias("rank")), placed, bricks, nodes_of(bricks, splits), "truncated", len(cuts), 0, tuple(cuts))

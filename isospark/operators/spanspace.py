@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..shared import global_position, running_totals
+from ..shared import position_within, running_totals
 
 
 def endpoint_values(iv: DataFrame, by: Sequence[str] = ()) -> DataFrame:
@@ -17,9 +17,7 @@ def endpoint_values(iv: DataFrame, by: Sequence[str] = ()) -> DataFrame:
 def endpoints(iv: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     """Distinct endpoints with ranks 1..n, for each group of `by` (a step, a disk) on its own."""
     values = endpoint_values(iv, by)
-    if by:
-        return values.withColumn("rank", F.row_number().over(Window.partitionBy(*by).orderBy("v")).cast("long"))
-    return global_position(values, [F.col("v")], "rank").withColumn("rank", F.col("rank") + 1)
+    return position_within(values, by, [F.col("v")], "rank").withColumn("rank", F.col("rank") + 1)
 
 
 def span_histogram(iv: DataFrame) -> DataFrame:

@@ -48,11 +48,12 @@ class _Lookup:
 
 def median_path(index: CompactIndex, lam) -> list[tuple[int, int, str]]:
     """The same for the adaptive tree, whose splits are stored: a filter on the node table, root to leaf."""
-    table = index.nodes.select("node", "split")
-    some = table.limit(SMALL + 1).collect()
-    known = {r.node: r.split for r in some}
-    if len(some) > SMALL:  # a long node table stays where it is: one small read a level
-        known = _Lookup(table)
+    if "splits" not in index.known:
+        table = index.nodes.select("node", "split")
+        some = table.limit(SMALL + 1).collect()
+        # a long node table stays where it is: one small read a level
+        index.known["splits"] = {r.node: r.split for r in some} if len(some) <= SMALL else _Lookup(table)
+    known = index.known["splits"]
     out, node, depth = [], 1, 0
     while (split := known.get(node)) is not None:
         side = "here" if split == lam else "right" if split < lam else "left"

@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..shared import SMALL
 from .compact_index import CompactIndex, build_compact_index
 from .spanspace import active_for
 from .stab import active_metacells
@@ -34,11 +35,25 @@ def build_local_indexes(striped: DataFrame, scope: str = "local") -> CompactInde
     return CompactIndex(ends, placed, bricks, nodes_of(bricks, splits, step), "static", 0)
 
 
+def group_size(index: CompactIndex, keys: dict[str, int]) -> int:
+    """Endpoints of one group: the sizes of all are fetched once if they are few, else counted where they are."""
+    by = [k for k in keys if k in index.endpoints.columns]
+    table = index.endpoints.groupBy(*by).count() if by else index.endpoints.groupBy().count()
+    at = tuple(keys[k] for k in by)
+    if ("sizes", *by) not in index.known:
+        some = table.limit(SMALL + 1).collect()
+        index.known["sizes", *by] = {tuple(r)[:-1]: r["count"] for r in some} if len(some) <= SMALL else None
+    sizes = index.known["sizes", *by]
+    if sizes is None:
+        row = table.where(" and ".join(f"{k} = {v}" for k, v in zip(by, at))).first()
+        return row["count"] if row else 0
+    return sizes.get(at, 0)
+
+
 def at_group(index: CompactIndex, **keys: int) -> CompactIndex:
     """The index of one step (and disk): filters that reach the partitions of the store."""
     test = lambda d: d.where(" and ".join(f"{k} = {v}" for k, v in keys.items() if k in d.columns) or "true")
-    ends = test(index.endpoints)
-    return CompactIndex(ends, test(index.placed), test(index.bricks), test(index.nodes), index.variant, ends.count(), 0)
+    return CompactIndex(test(index.endpoints), test(index.placed), test(index.bricks), test(index.nodes), index.variant, group_size(index, keys), 0)
 
 
 def active_at(index: CompactIndex, step: int, lam, strict: bool = False) -> DataFrame:

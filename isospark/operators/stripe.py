@@ -8,7 +8,7 @@ from math import ceil, isqrt, sqrt
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..shared import global_position
+from ..shared import global_position, materialise, maybe_broadcast, position_within
 
 
 def set_size(n: int, p: int) -> tuple[int, int]:
@@ -22,10 +22,11 @@ def stripe(iv: DataFrame, p: int, how: str = "two_sort") -> DataFrame:
 
     two_sort: by falling vmax into sets, each set by rising vmin, dealt in turn across
     set borders. Ablations: id (in turn by id), vmax and vmin (in turn by one order),
-    slab (contiguous ids), hash.
+    slab (contiguous ids), hash (the first eight digits of the id's md5).
     """
     if how == "hash":
-        return iv.select(*iv.columns, F.lit(0).cast("long").alias("set_id"), F.lit(None).cast("long").alias("pos"), F.pmod(F.xxhash64("mc_id"), F.lit(p)).cast("int").alias("disk"))
+        digits = F.conv(F.substring(F.md5(F.col("mc_id").cast("string")), 1, 8), 16, 10).cast("long")
+        return iv.select(*iv.columns, F.lit(0).cast("long").alias("set_id"), F.lit(None).cast("long").alias("pos"), F.pmod(digits, F.lit(p)).cast("int").alias("disk"))
     order = {"two_sort": [F.desc("vmax"), F.col("vmin"), F.col("mc_id")], "vmax": [F.desc("vmax"), F.col("vmin"), F.col("mc_id")], "vmin": [F.col("vmin"), F.desc("vmax"), F.col("mc_id")], "id": [F.col("mc_id")], "slab": [F.col("mc_id")]}[how]
     at = global_position(iv, order, "__first")
     n = at.count()
@@ -42,10 +43,10 @@ def stripe(iv: DataFrame, p: int, how: str = "two_sort") -> DataFrame:
 
 
 def stripe_steps(iv: DataFrame, p: int, by: Sequence[str] = ("step",)) -> DataFrame:
-    """two_sort inside each step: all windows are bounded by the step, then by the set."""
-    n = iv.groupBy(*by).agg(F.count(F.lit(1)).alias("__n"))
-    first = Window.partitionBy(*by).orderBy(F.desc("vmax"), "vmin", "mc_id")
-    d = iv.join(n, list(by)).withColumn("__first", F.row_number().over(first) - 1)
+    """two_sort inside each step: the first order is one of the whole table, step by step; windows are bounded by a set."""
+    d = materialise(position_within(iv, by, [F.desc("vmax"), F.col("vmin"), F.col("mc_id")], "__first"), "first")
+    n = d.groupBy(*by).agg(F.count(F.lit(1)).alias("__n"))
+    d = d.join(maybe_broadcast(n), list(by))
     d = d.withColumn("__k", F.greatest(F.lit(1), F.floor(F.sqrt(F.expr(f"__n div {p}"))))).withColumn("__s", F.ceil(F.col("__n") / F.col("__k")))
     d = d.withColumn("set_id", F.expr("__first div __s"))
     inside = F.row_number().over(Window.partitionBy(*by, "set_id").orderBy("vmin", F.desc("vmax"), "mc_id")) - 1

@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..shared import position_within
 from .compact_index import CompactIndex
 from .stab import path_nodes
 
@@ -20,11 +21,10 @@ class TwoListTree:
 
 def build_two_list_tree(index: CompactIndex) -> TwoListTree:
     """The nodes of an index, with both lists at each of them."""
-    rise = Window.partitionBy("node").orderBy("vmin", "vmax", "mc_id")
-    fall = Window.partitionBy("node").orderBy(F.desc("vmax"), "vmin", "mc_id")
     p = index.placed.select("mc_id", "vmin", "vmax", "level", "node")
-    place = lambda w: (F.row_number().over(w) - 1).cast("long").alias("place")
-    return TwoListTree(p.select("node", "level", place(rise), "vmin", "mc_id"), p.select("node", "level", place(fall), "vmax", "mc_id"), index)
+    rise = position_within(p, ["node"], [F.col("vmin"), F.col("vmax"), F.col("mc_id")], "place")
+    fall = position_within(p, ["node"], [F.desc("vmax"), F.col("vmin"), F.col("mc_id")], "place")
+    return TwoListTree(rise.select("node", "level", "place", "vmin", "mc_id"), fall.select("node", "level", "place", "vmax", "mc_id"), index)
 
 
 def stab_two_list(tree: TwoListTree, lam) -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Sequence
 from itertools import accumulate
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -54,6 +55,19 @@ def global_position(df: DataFrame, order: list[Column], name: str = "pos", parts
     return ranged.withColumn(name, (F.element_at(table.cast("map<bigint,bigint>"), part) + inside).cast("long")).drop("__at")
 
 
+def position_within(df: DataFrame, by: Sequence[str], order: list[Column], name: str = "pos") -> DataFrame:
+    """df with its 0-based place in the order of its own group of `by` columns.
+
+    Groups follow one another in a total order, so the place is the global one less that of the
+    group's first row: a group as large as the whole table is still dealt over all tasks.
+    """
+    if not by:
+        return global_position(df, order, name)
+    at = materialise(global_position(df, [*map(F.col, by), *order], "__place"), "placed")
+    first = at.groupBy(*by).agg(F.min("__place").alias("__begin"))
+    return at.join(maybe_broadcast(first), list(by)).withColumn(name, F.col("__place") - F.col("__begin")).drop("__place", "__begin")
+
+
 def running_totals(df: DataFrame, order: list[Column], totals: dict[str, str], parts: int | None = None) -> DataFrame:
     """df with running sums over a total order: totals maps a new name to the column that is summed.
 
