@@ -12,6 +12,7 @@ from ..operators import blocks, compact_index, measures, mesh, raster, spanspace
 from ..operators.cases import cube_cases
 from ..sources import datasets as D
 from . import fields as S
+from . import mesh_sql
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -137,9 +138,16 @@ def _by_index(spark: SparkSession, sf: str, n: str, **how) -> DataFrame:
     return _each(n, lambda v: stab.active_metacells(ix, v))
 
 
+def _by_scan(spark: SparkSession, sf: str, n: str) -> DataFrame:
+    from ..shared import materialise
+
+    rows = materialise(kept(spark, sf, n), "intervals")
+    return _each(n, lambda v: spanspace.active(rows, v))
+
+
 for _name in INDEXED:
     register(f"active_index_{_name}", _active_sql(_name))(lambda spark, sf, n=_name: _by_index(spark, sf, n))
-    register(f"active_scan_{_name}", _active_sql(_name))(lambda spark, sf, n=_name: _each(n, lambda v: spanspace.active(kept(spark, sf, n), v)))
+    register(f"active_scan_{_name}", _active_sql(_name))(lambda spark, sf, n=_name: _by_scan(spark, sf, n))
 for _name in ("order_qty", "order_date", "vec_block"):
 
     def _two_list(spark: SparkSession, sf: str, n: str = _name) -> DataFrame:
@@ -242,6 +250,13 @@ for _p in (3, 16):
     )
 
 
+@register("stripe_p3_n32", f"WITH {S.iv('order_qty')}, few AS (SELECT * FROM iv ORDER BY mc_id LIMIT 32) SELECT mc_id, vmin, vmax, set_id, pos, disk FROM ({S.stripe(3, 'few')})")
+def stripe_small(spark: SparkSession, sf: str) -> DataFrame:
+    """The drawn size: 32 blocks on three disks, hence three sets. Taking the first 32 is the feature."""
+    few = kept(spark, sf, "order_qty").orderBy("mc_id").limit(32)
+    return stripe.stripe(few, 3).select("mc_id", "vmin", "vmax", "set_id", "pos", "disk")
+
+
 @register("stripe_sizes", f"WITH {S.iv('order_date')} SELECT disk, count(*) AS n FROM ({S.stripe(16)}) GROUP BY disk")
 def stripe_sizes(spark: SparkSession, sf: str) -> DataFrame:
     return stripe.stripe(kept(spark, sf, "order_date"), 16).groupBy("disk").agg(F.count(F.lit(1)).alias("n"))
@@ -284,9 +299,9 @@ def balance_ablation(spark: SparkSession, sf: str) -> DataFrame:
     return stacked([stripe.balance(stripe.stripe(iv, 16, how), lams, 16).select(F.lit(how).alias("how"), F.col("lam").cast("long").alias("lam"), "active", "max_diff") for how in ("two_sort", "vmax", "vmin", "id", "slab")])
 
 
-@register("balance_hash")
+@register("balance_hash", f"WITH {S.iv('order_qty')}, {S.lams(range(1, 51))} SELECT CAST(lam AS INTEGER) AS lam, active, avg, max_diff FROM ({S.balance('SELECT *, CAST(CAST((' + chr(39) + '0x' + chr(39) + ' || substr(md5(CAST(mc_id AS VARCHAR)), 1, 8)) AS BIGINT) % 16 AS INTEGER) AS disk FROM iv', 16)})")
 def balance_hash(spark: SparkSession, sf: str) -> DataFrame:
-    """The hash placement alone: its function has no twin in SQL."""
+    """The hash placement alone: digits of a digest that every engine has."""
     return stripe.balance(stripe.stripe(kept(spark, sf, "order_qty"), 16, "hash"), lam_table(spark, range(1, 51)), 16)
 
 
@@ -321,7 +336,7 @@ def metacell_record_bytes(spark: SparkSession, sf: str) -> DataFrame:
 
 _SHIP_LAMS = LAMS["ship_cube"]
 _CELLS = f"WITH c AS ({S.cells(S.SHIP_CUBE_SQL)}), {S.lams(_SHIP_LAMS)}, k AS (SELECT lam, x, y, z, {S.CASE} AS case_no FROM c, l)"
-_SIZES = "[" + ", ".join(str(len(t)) for t in cube_cases()) + "]"
+_SIZES = mesh_sql.SIZES
 
 
 def ship_active(spark: SparkSession, sf: str, lam) -> DataFrame:
@@ -377,10 +392,11 @@ def mesh_arrow(spark: SparkSession, sf: str) -> DataFrame:
     return mesh.weld(m).select("a", "b", *[F.round(c, 6).alias(c) for c in "xyz"])
 
 
-@register("mesh_measures_sphere")
+@register("mesh_measures_sphere", mesh_sql.measures(mesh_sql.sphere(), blocks.GridSpec(17, 17, 17, 4), "0.0"))
 def mesh_measures(spark: SparkSession, sf: str) -> DataFrame:
     vol, spec = D.analytic(spark, "sphere")
-    return mesh.mesh_measures(mesh.triangulate(spanspace.active(blocks.cut_metacells(vol, spec), 0.0, True), spec, 0.0))
+    m = mesh.mesh_measures(mesh.triangulate(spanspace.active(blocks.cut_metacells(vol, spec), 0.0, True), spec, 0.0))
+    return m.withColumns({c: F.round(c, 6) for c in ("area", "volume")})
 
 
 _TETS = [2.5, 25.5, 48.5]
@@ -405,17 +421,23 @@ CAMERA = raster.Camera(0.0, 64.0, 0.0, 32.0, 128, 64)
 
 def ship_mesh(spark: SparkSession, sf: str, lam: int, p: int) -> DataFrame:
     """Mesh with a disk for every triangle: blocks dealt by striping, then triangulated where they lie."""
-    mc = blocks.drop_constant(D.ship_metacells(spark, sf))
+    from ..shared import materialise
+
+    mc = materialise(blocks.drop_constant(D.ship_metacells(spark, sf)), "ship")
     disks = stripe.stripe(mc.select("mc_id", "vmin", "vmax"), p).select("mc_id", "disk")
-    local = spanspace.active(mc, lam, True).join(disks, "mc_id").repartition("disk")
-    return mesh.triangulate(local, D.SHIP_CUBE, lam)
+    return mesh.triangulate(spanspace.active(mc, lam, True).join(disks, "mc_id"), D.SHIP_CUBE, lam)
+
 
+_MESH = f"WITH RECURSIVE {S.iv('ship_cube')}, {mesh_sql.mesh(S.SHIP_CUBE_SQL, D.SHIP_CUBE, '90.0')}"
+_ONE_FRAME = f"{_MESH}, {mesh_sql.frame(CAMERA, 'px, py')}"
+_DISK_FRAMES = f"{_MESH}, dealt AS (SELECT mc_id, disk FROM ({S.stripe(4)})), {mesh_sql.frame(CAMERA, 'disk, px, py', join='JOIN dealt USING (mc_id)')}"
+_TILES = f"{_MESH}, {mesh_sql.frame(CAMERA, 'tile, px, py', extra=', (py // 32) * 2 + px // 64 AS tile')}"
 
-register("depth_frame_ship_cube")(lambda spark, sf: raster.render(ship_mesh(spark, sf, 90, 4), CAMERA))
-register("composite_p1")(lambda spark, sf: raster.composite(raster.render(ship_mesh(spark, sf, 90, 1), CAMERA)))
-register("composite_p4")(lambda spark, sf: raster.composite(raster.render(ship_mesh(spark, sf, 90, 4), CAMERA)))
-register("tiles_2x2")(lambda spark, sf: raster.tile_frames(raster.render(ship_mesh(spark, sf, 90, 4), CAMERA), CAMERA))
-register("composite_tree_fanin2")(lambda spark, sf: raster.composite_tree(raster.render(ship_mesh(spark, sf, 90, 4), CAMERA), 4, 2))
+register("depth_frame_ship_cube", _DISK_FRAMES)(lambda spark, sf: raster.render(ship_mesh(spark, sf, 90, 4), CAMERA))
+register("composite_p1", _ONE_FRAME)(lambda spark, sf: raster.composite(raster.render(ship_mesh(spark, sf, 90, 1), CAMERA)))
+register("composite_p4", _ONE_FRAME)(lambda spark, sf: raster.composite(raster.render(ship_mesh(spark, sf, 90, 4), CAMERA)))
+register("tiles_2x2", _TILES)(lambda spark, sf: raster.tile_frames(raster.render(ship_mesh(spark, sf, 90, 4), CAMERA), CAMERA))
+register("composite_tree_fanin2", _ONE_FRAME)(lambda spark, sf: raster.composite_tree(raster.render(ship_mesh(spark, sf, 90, 4), CAMERA), 4, 2))
 
 _BLOCK_TRIS = f"""WITH c AS ({S.cells(S.SHIP_CUBE_SQL)}), l(lam) AS (VALUES (70)), k AS (SELECT (x // 4) + 16 * ((y // 4) + 8 * (z // 4)) AS mc_id, {S.CASE} AS case_no FROM c, l),
 t AS (SELECT mc_id, CAST(sum({_SIZES}[case_no + 1]) AS BIGINT) AS triangles FROM k WHERE case_no NOT IN (0, 255) GROUP BY mc_id), {S.iv('ship_cube')}"""
