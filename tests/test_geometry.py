@@ -1,5 +1,6 @@
 from math import pi
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -161,6 +162,46 @@ def test_rawvolume(spark, sf, tmp_path):
     assert read.select("slab").distinct().count() == 4
 
 
+@pytest.mark.parametrize("nx, ny, nz, side", [(19, 10, 17, 8), (9, 9, 9, 8), (21, 14, 12, 4), (5, 2, 3, 8)])
+def test_blocks_from_the_file_equal_blocks_from_rows(spark, tmp_path, nx, ny, nz, side):
+    rng = np.random.default_rng(nx)
+    spec = blocks.GridSpec(nx, ny, nz, side)
+    v = rng.integers(0, 4, (nz, ny, nx))
+    v[:9, :9, :9] = 3
+    rows = [(0, x, y, z, int(v[z, y, x])) for z in range(nz) for y in range(ny) for x in range(nx)]
+    volume = spark.createDataFrame(rows, "step int, x int, y int, z int, v long")
+    want = sorted(map(tuple, blocks.drop_constant(blocks.cut_metacells(volume, spec)).collect()))
+    for width, kind in ((1, "u1"), (2, "<i2"), (4, "<i4")):
+        path = str(tmp_path / f"{width}.raw")
+        v.astype(kind).tofile(path)
+        assert sorted(map(tuple, blocks.cut_raw(spark, path, spec, width, layers_per_task=2).collect())) == want
+    path = str(tmp_path / "f.raw")
+    f = np.where(v == 2, np.nan, v / 4).astype("<f4")
+    f.tofile(path)
+    got = {r.mc_id: r for r in blocks.cut_raw(spark, path, spec, dtype="<f4").collect()}
+    for r in blocks.drop_constant(blocks.cut_metacells(volume.withColumn("v", F.when(F.col("v") != 2, F.col("v") / 4)), spec)).collect():
+        assert tuple(got.pop(r.mc_id)) == tuple(r)
+    assert not got
+
+
+def test_blocks_with_missing_and_double_vertices(spark):
+    spec = blocks.GridSpec(10, 9, 5, 4)
+    rows = [(x, y, z, 100 * x + 10 * y + z) for x in range(10) for y in range(9) for z in range(5) if (x + y + z) % 3]
+    volume = spark.createDataFrame(rows + rows[:40], "x int, y int, z int, v long")
+    known = {r[:3]: r[3] for r in rows}
+    for r in blocks.cut_metacells(volume, spec).collect():
+        assert r["values"] == [known.get((r.bx * 4 + i % r.lx, r.by * 4 + i // r.lx % r.ly, r.bz * 4 + i // (r.lx * r.ly))) for i in range(r.lx * r.ly * r.lz)]
+
+
+def test_only_pixels_are_exchanged(spark, sf):
+    from isospark.operators.isosurface import isosurface
+    from isospark.shared import materialise
+
+    mc = blocks.drop_constant(D.ship_metacells(spark, sf)).withColumn("disk", F.pmod("mc_id", F.lit(4)).cast("int"))
+    plan = isosurface(materialise(mc, "store"), D.SHIP_CUBE, 90, cam=CAMERA, p=4)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(px") == plan.count("Exchange") == 1 and "SortAggregate" not in plan
+
+
 def test_whole_pipeline_and_phases(spark, sf):
     from isospark.functions.aggregates import front_shade, mesh_volume
     from isospark.operators import compact_index, stripe

@@ -115,6 +115,18 @@ def test_fetch_reaches_the_scan(spark, sf, tmp_path):
     assert "ReadSchema" in narrow and "lo:" not in narrow
 
 
+def test_built_index_stores_positions(spark, sf):
+    """Ranges of pos reach the scan of an index as it was built, and no window holds a node, a step or a disk."""
+    iv = kept(spark, sf, "order_qty")
+    ix = compact_index.build_compact_index(iv)
+    plan = stab.active_metacells(ix, 2)._jdf.queryExecution().toString()
+    assert "GreaterThanOrEqual(pos" in plan.split("PushedFilters: [")[1] and "Exchange" not in plan
+    tree = two_list_tree.build_two_list_tree(ix)
+    by_step = steps.build_step_indexes(kept(spark, sf, "event_user_day"))
+    for df in (tree.left, tree.right, by_step.endpoints, by_step.placed, by_step.bricks):
+        assert "Window" not in df._jdf.queryExecution().executedPlan().toString()
+
+
 def test_no_single_partition_exchange(spark, sf):
     """Neither index nor striping sends all rows to one task."""
     iv = kept(spark, sf, "order_price")
