@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Callable
+from contextlib import contextmanager
 
 import numpy as np
 import xxhash
@@ -15,6 +16,7 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 _LOCAL: dict[str, str] = {}
+_MADE: list[list[str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -43,7 +45,35 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
         df.write.parquet(path)
     finally:
         spark.conf.set(ARROW_ROWS, before)
-    return spark.read.schema(df.schema).parquet(path)
+    for made in _MADE:
+        made.append(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.written_at = path
+    return out
+
+
+def delete(spark: SparkSession, paths: list[str]) -> None:
+    """Remove written tables that nothing reads any more."""
+    for p in paths:
+        at = spark._jvm.org.apache.hadoop.fs.Path(p)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def release(*tables: DataFrame) -> None:
+    """Remove the files of materialised tables: no query that reads them may be left to run."""
+    for t in tables:
+        delete(t.sparkSession, [t.written_at])
+
+
+@contextmanager
+def scratch():
+    """The paths of all tables materialised inside, in order."""
+    made: list[str] = []
+    _MADE.append(made)
+    try:
+        yield made
+    finally:
+        _MADE.remove(made)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -41,7 +41,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WordHashes, materialise, mixed, picked, words_of
+from .common import WordHashes, delete, materialise, mixed, picked, release, scratch, words_of
 
 WORDS, THRESHOLD = 5, 0.8
 BANDS, ROWS = 25, 5
@@ -288,10 +288,22 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """doc_id (whole numbers), class_id (least id of the class), class_size, for each row of docs.
 
     rounds: most rounds of hubs before the rest is compared exactly. It changes the work, not the classes.
+    Only the table of classes is left of what is written on the way.
     """
+    with scratch() as made:
+        d, named = found_classes(docs, id_col, text_col, words, threshold, bands, rows, floor, rounds)
+    delete(docs.sparkSession, [p for p in made if p != named.written_at])
+    out = d.select("doc_id").join(named, "doc_id", "left")
+    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"))
+
+
+def found_classes(docs: DataFrame, id_col: str, text_col: str, words: int, threshold: float, bands: int, rows: int, floor: float, rounds: int) -> tuple[DataFrame, DataFrame]:
+    """The documents (doc_id, text), and doc_id, class_id, class_size of those with words, written."""
     d = picked(docs, doc_id=id_col, text=text_col).withColumn("doc_id", F.col("doc_id").cast("long"))
     sk = materialise(sketch_table(d.where("doc_id is not null"), words, bands, rows), "sketches")
     reps = materialise(sk.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "sketch", "bands")).alias("r")).select("d1", "d2", F.col("r.doc_id").alias("rep"), "r.sketch", "r.bands"), "reps")
+    copies = materialise(sk.select("doc_id", "d1", "d2"), "copies")
+    release(sk)
     buckets = reps.select(F.col("rep").alias("doc_id"), F.posexplode("bands").alias("band", "key")).withColumn("band", F.col("band") % bands).distinct()
     sizes = materialise(buckets.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "sizes")
     shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
@@ -300,6 +312,8 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     shared = materialise(shared.drop("n").join(asked, "doc_id"), "buckets")
     texts = materialise(d.join(asked.select("doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
     few = materialise(reps.select(F.col("rep").alias("doc_id"), "sketch").join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "few")
+    forms = materialise(reps.select("d1", "d2", F.col("rep").alias("doc_id")), "forms")
+    release(reps)
     none = d.sparkSession.range(0)
     label, compared = none.select(F.col("id").alias("doc_id"), F.col("id").alias("class_id")), none.select(F.col("id").alias("a"), F.col("id").alias("b"))
 
@@ -340,11 +354,10 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     pairs = met.select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b")).distinct()
     label, _ = linked(materialise(pairs.join(compared, ["a", "b"], "left_anti"), "pairs"))
 
-    known = reps.select("d1", "d2", F.col("rep").alias("doc_id")).join(label, "doc_id", "left")
+    known = forms.join(label, "doc_id", "left")
     known = materialise(known.select("d1", "d2", F.coalesce("class_id", "doc_id").alias("class_id")), "known")
-    named = sk.select("doc_id", "d1", "d2").join(known, ["d1", "d2"]).groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
+    named = copies.join(known, ["d1", "d2"]).groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
     named = materialise(named, "named")
     total = materialise(named.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size")), "sizes")
     named = materialise(named.join(total, "class_id"), "named")
-    out = d.select("doc_id").join(named, "doc_id", "left")
-    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"))
+    return d, named
