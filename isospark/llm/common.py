@@ -42,7 +42,7 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     before = spark.conf.get(ARROW_ROWS)
     try:  # rows hold whole texts: smaller Arrow batches keep workers small
         spark.conf.set(ARROW_ROWS, str(min(1024, int(before)) if int(before) > 0 else 1024))
-        df.write.parquet(path)
+        df.write.option("compression", "zstd").parquet(path)
     finally:
         spark.conf.set(ARROW_ROWS, before)
     for made in _MADE:
