@@ -17,20 +17,21 @@ def _keys(df: DataFrame) -> list[str]:
     return [c for c in KEYS if c in df.columns]
 
 
-def cells_of(mc: DataFrame, spec: GridSpec) -> DataFrame:
-    """keys, mc_id, cell, x, y, z (lowest corner in the grid), corners array of 8 values."""
+def cells_of(mc: DataFrame, spec: GridSpec, keep: tuple[str, ...] = ()) -> DataFrame:
+    """keys and the columns in keep, mc_id, cell, x, y, z (lowest corner in the grid), corners array of 8 values."""
+    keys = [*_keys(mc), *keep]
     s = spec.side
     cx, cy, cz = F.col("lx") - 1, F.col("ly") - 1, F.col("lz") - 1
-    d = mc.select(*_keys(mc), "mc_id", "bx", "by", "bz", "lx", "ly", "values", cx.alias("cx"), cy.alias("cy"), F.explode(F.sequence(F.lit(0), cx * cy * cz - 1)).alias("cell"))
+    d = mc.select(*keys, "mc_id", "bx", "by", "bz", "lx", "ly", "values", cx.alias("cx"), cy.alias("cy"), F.explode(F.sequence(F.lit(0), cx * cy * cz - 1)).alias("cell"))
     i, j, k = F.col("cell") % F.col("cx"), F.expr("cell div cx") % F.col("cy"), F.expr("cell div (cx * cy)")
     at = lambda a, b, c: F.get("values", ((i + a) + F.col("lx") * ((j + b) + F.col("ly") * (k + c))).cast("int"))
     corners = F.array(*[at(*c) for c in CORNERS])
     pos = [(F.col(f"b{axis}") * s + n).cast("int").alias(axis) for axis, n in zip("xyz", (i, j, k))]
-    return d.select(*_keys(mc), "mc_id", F.col("cell").cast("int").alias("cell"), *pos, corners.alias("corners"))
+    return d.select(*keys, "mc_id", F.col("cell").cast("int").alias("cell"), *pos, corners.alias("corners"))
 
 
 def case_of(corners: Column, lam, n: int = 8) -> Column:
-    """Sum of 2**i over corners at or above lam; null if a corner is null or NaN."""
+    """Sum of 2**i over corners at or above lam (a value or a column); null if a corner is null or NaN."""
     out = F.lit(0)
     for i in range(n):
         out = out + F.when(F.get(corners, i) >= F.lit(lam), 1 << i).otherwise(0)
@@ -43,6 +44,14 @@ def active_cells(mc: DataFrame, spec: GridSpec, lam) -> DataFrame:
     return d.where((F.col("case") > 0) & (F.col("case") < 255))
 
 
+def triangle_counts(mc: DataFrame, spec: GridSpec) -> DataFrame:
+    """lam, active_cells, triangles of blocks that carry the isovalue they are active for: all isovalues in one pass."""
+    sizes = F.array(*[F.lit(len(t)) for t in cube_cases()])
+    d = cells_of(mc, spec, ("lam",)).withColumn("case", case_of(F.col("corners"), F.col("lam")))
+    d = d.where((F.col("case") > 0) & (F.col("case") < 255))
+    return d.groupBy("lam").agg(F.count(F.lit(1)).alias("active_cells"), F.sum(F.get(sizes, F.col("case"))).cast("long").alias("triangles"))
+
+
 def triangle_count(mc: DataFrame, spec: GridSpec, lam) -> DataFrame:
     """One row: active_cells, triangles."""
     sizes = F.array(*[F.lit(len(t)) for t in cube_cases()])

@@ -72,6 +72,13 @@ def active_for(iv: DataFrame, lams: DataFrame) -> DataFrame:
     return iv.join(F.broadcast(lams), (F.col("vmin") <= F.col("lam")) & (F.col("lam") <= F.col("vmax")))
 
 
+def active_each(iv: DataFrame, lams: list, strict: bool = False) -> DataFrame:
+    """(lam, rows) for a short list of isovalues: one pass and no join, a row is repeated for its own isovalues only."""
+    low = lambda v: F.col("vmin") < v if strict else F.col("vmin") <= v
+    own = F.filter(F.array(*[F.lit(v) for v in lams]), lambda v: low(v) & (F.col("vmax") >= v))
+    return iv.withColumn("lam", F.explode(own))
+
+
 def active_band(iv: DataFrame, low, high) -> DataFrame:
     """Intervals that hold any value of [low, high]."""
     return iv.where((F.col("vmin") <= high) & (F.col("vmax") >= low))

@@ -12,7 +12,7 @@ from ..sources import datasets as D
 from ..sources import store
 from ..streaming import intervals as streams
 from . import fields as S
-from .workloads import _CELLS, _SHIP_LAMS, _SIZES, kept, lam_table, register, stacked
+from .workloads import _CELLS, _SHIP_LAMS, _SIZES, kept, lam_table, register
 
 # Sources and stores
 
@@ -23,9 +23,19 @@ def scan_minmax(spark: SparkSession, sf: str) -> DataFrame:
     return d.select(D.cents("q0").alias("qty_min"), D.cents("q1").alias("qty_max"), D.cents("p0").alias("price_min"), D.cents("p1").alias("price_max"), "part_min", "part_max", "day_min", "day_max", "n")
 
 
-@register("store_roundtrip", f"WITH {S.index('order_date', 'disk', 'raw AS (SELECT * FROM (' + S.IV['order_date'] + ') WHERE vmin < vmax), iv AS (SELECT mc_id, vmin, vmax, disk FROM (' + S.stripe(4, 'raw') + '))')} SELECT disk, pos, node, mc_id FROM p WHERE pos BETWEEN 100 AND 899")
+@register("store_roundtrip", f"WITH {S.index('order_date', 'disk', 'raw AS (SELECT * FROM (' + S.IV['order_date'] + ') WHERE vmin < vmax), iv AS (SELECT mc_id, vmin, vmax, disk FROM (' + S.stripe(4, 'raw') + '))')} SELECT disk, pos, node, mc_id FROM p")
 def store_roundtrip(spark: SparkSession, sf: str) -> DataFrame:
-    """Local indexes of four disks, written by disk in brick order, read back with a pushed range of positions."""
+    """Local indexes of four disks, written by disk in brick order, and the whole store read back."""
+    return _stored(spark, sf).select("disk", "pos", "node", "mc_id")
+
+
+@register("store_range", f"WITH {S.index('order_date', 'disk', 'raw AS (SELECT * FROM (' + S.IV['order_date'] + ') WHERE vmin < vmax), iv AS (SELECT mc_id, vmin, vmax, disk FROM (' + S.stripe(4, 'raw') + '))')} SELECT disk, pos, node, mc_id FROM p WHERE pos BETWEEN 100 AND 899")
+def store_range(spark: SparkSession, sf: str) -> DataFrame:
+    """The same store, read with a pushed range of positions."""
+    return _stored(spark, sf).where("pos between 100 and 899").select("disk", "pos", "node", "mc_id")
+
+
+def _stored(spark: SparkSession, sf: str) -> DataFrame:
     from uuid import uuid4
 
     from ..operators.steps import build_local_indexes
@@ -34,7 +44,7 @@ def store_roundtrip(spark: SparkSession, sf: str) -> DataFrame:
     ix = build_local_indexes(stripe.stripe(kept(spark, sf, "order_date"), 4))
     path = f"{shared_dir(spark)}/store-{uuid4().hex}"
     store.write_store(ix.placed, path)
-    return store.read_store(spark, path).where("pos between 100 and 899").select("disk", "pos", "node", "mc_id")
+    return store.read_store(spark, path)
 
 
 _BOX = "x BETWEEN 16 AND 48 AND y BETWEEN 8 AND 24 AND z BETWEEN 0 AND 16"
@@ -128,11 +138,9 @@ def agg_extreme(spark: SparkSession, sf: str) -> DataFrame:
 def linearity(spark: SparkSession, sf: str) -> DataFrame:
     """Triangles against active blocks over the isovalues: work follows output."""
     mc = materialise(D.ship_metacells(spark, sf), "ship")
-    rows = []
-    for v in _SHIP_LAMS:
-        hit = spanspace.active(mc, v, True)
-        rows.append(hit.agg(F.count(F.lit(1)).alias("active")).join(mesh.triangle_count(hit, D.SHIP_CUBE, v).select("triangles")))
-    return measures.linearity(stacked(rows), "active", "triangles")
+    hit = spanspace.active_each(mc, _SHIP_LAMS, True)
+    rows = hit.groupBy("lam").agg(F.count(F.lit(1)).alias("active")).join(mesh.triangle_counts(hit, D.SHIP_CUBE), "lam")
+    return measures.linearity(rows, "active", "triangles")
 
 
 @register("rollup_nation_bal", f"SELECT r_name, n_name, c_mktsegment, min({S.cents('c_acctbal')}) AS vmin, max({S.cents('c_acctbal')}) AS vmax, CAST(grouping(r_name, n_name, c_mktsegment) AS BIGINT) AS level FROM customer JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY ROLLUP (r_name, n_name, c_mktsegment)")

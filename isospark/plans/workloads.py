@@ -139,10 +139,8 @@ def _by_index(spark: SparkSession, sf: str, n: str, **how) -> DataFrame:
 
 
 def _by_scan(spark: SparkSession, sf: str, n: str) -> DataFrame:
-    from ..shared import materialise
-
-    rows = materialise(kept(spark, sf, n), "intervals")
-    return _each(n, lambda v: spanspace.active(rows, v))
+    kind = "double" if n == "vec_block" else "long"
+    return spanspace.active_each(kept(spark, sf, n), LAMS[n]).select(F.col("lam").cast(kind).alias("lam"), "mc_id")
 
 
 for _name in INDEXED:
@@ -354,10 +352,7 @@ def active_cells(spark: SparkSession, sf: str) -> DataFrame:
 
 @register("triangles_ship_cube", f"{_CELLS} SELECT lam, count(*) AS active_cells, CAST(sum({_SIZES}[case_no + 1]) AS BIGINT) AS triangles FROM k WHERE case_no NOT IN (0, 255) GROUP BY lam")
 def triangles(spark: SparkSession, sf: str) -> DataFrame:
-    from ..shared import materialise
-
-    mc = materialise(D.ship_metacells(spark, sf), "ship")
-    return stacked([mesh.triangle_count(spanspace.active(mc, v, True), D.SHIP_CUBE, v).select(F.lit(v).alias("lam"), "active_cells", "triangles") for v in _SHIP_LAMS])
+    return mesh.triangle_counts(spanspace.active_each(D.ship_metacells(spark, sf), _SHIP_LAMS, True), D.SHIP_CUBE)
 
 
 _VEC = "SELECT vec_id AS step, i % 4 AS x, (i // 4) % 4 AS y, i // 16 AS z, CAST(embedding[i + 1] AS DOUBLE) AS v FROM (SELECT vec_id, embedding, unnest(range(64)) AS i FROM embeddings)"

@@ -11,8 +11,8 @@ def write_store(placed: DataFrame, path: str, rows_per_file: int = 2_000_000) ->
     """placed (with pos; step and disk where they exist): sorted files whose statistics let a range of pos skip row groups."""
     by = [c for c in ("step", "disk") if c in placed.columns]
     sort = [*by, "pos"]
-    d = placed.repartitionByRange(*sort).sortWithinPartitions(*sort) if not by else placed.repartition(*by).sortWithinPartitions(*sort)
-    w = d.write.mode("overwrite").option("maxRecordsPerFile", rows_per_file).option("parquet.page.write-checksum.enabled", "false")
+    # by ranges of positions: a disk of any length is written by many tasks, each a stretch of it
+    w = placed.repartitionByRange(*sort).sortWithinPartitions(*sort).write.mode("overwrite").option("maxRecordsPerFile", rows_per_file).option("parquet.page.write-checksum.enabled", "false")
     (w.partitionBy(*by) if by else w).parquet(path)
 
 
