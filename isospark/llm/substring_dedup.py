@@ -15,12 +15,12 @@ only be equal where their anchors are. Neighbouring windows with one anchor form
 
 Both counts are plain aggregates with map-side combining, so a passage that a third of
 all documents share costs one row for each task, and the joins back to the occurrences
-may be split by Spark where they are skewed. The text is shuffled once; both uses of it
-share that exchange.
+may be split by Spark where they are skewed. Windows are hashed once and written. Two
+windows are equal if two 64-bit hashes of theirs are: words themselves are not compared.
 
 Edge cases: null text has no words; documents shorter than a window keep all; rows with
 equal doc_id never remove each other; a null doc_id removes nothing and loses nothing;
-an empty table gives an empty result; other columns are not read.
+an empty table gives an empty result; ids are cast to long; other columns are not read.
 """
 
 from __future__ import annotations
@@ -31,7 +31,7 @@ from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, WordHashes, materialise, mixed, picked, words_of
+from .common import Rolling, WordHashes, materialise, mixed, picked, release, words_of
 
 #: Documents are hashed together up to this many words.
 BATCH_WORDS = 150_000
@@ -140,11 +140,12 @@ def substring_dedup(docs: DataFrame, window: int = 50, id_col: str = "doc_id", t
     told = materialise(told, "told")  # a table of its own, so that the join may split an anchor with very many rows
     marks = blocks.join(told, ["anchor", "sign"]).where((F.col("doc_id") > F.col("holder")) | (F.col("forms") > 1))
     marks = materialise(marks.select("doc_id", "first", "n", (F.col("doc_id") > F.col("holder")).alias("gone")), "marks")
+    release(blocks, told)
     gone = marks.where("gone").groupBy("doc_id").agg(F.collect_list(F.struct("first", "n")).alias("blocks"))
     wanted = marks.where("not gone").groupBy("doc_id").agg(F.collect_list("first").alias("wanted"))
     texts = d.repartition("doc_id")
     # Which windows of those blocks does a smaller doc_id hold?
-    w = window_table(texts.join(wanted, "doc_id").select("doc_id", "text", "wanted"), window)
+    w = materialise(window_table(texts.join(wanted, "doc_id").select("doc_id", "text", "wanted"), window), "windows")
     least = w.groupBy("anchor", "hash").agg(F.min("doc_id").alias("holder"), F.max("doc_id").alias("last")).where("last > holder").drop("last")
     starts = w.join(least, ["anchor", "hash"]).where("doc_id > holder").groupBy("doc_id").agg(F.collect_list("at").alias("starts"))
     full = texts.join(gone, "doc_id", "left").join(starts, "doc_id", "left").select("doc_id", "text", "blocks", "starts")
