@@ -8,29 +8,36 @@ of a url are taken for each shape (labels of the host, code points of the path)
 occurs among the rules, so their number depends on the rules, not on the url.
 
 The file travels as a Spark broadcast, whose size is checked (MAX_BYTES); each worker
-writes it to an unlinked temporary file and maps that. Beyond the bound the same
-candidates are exploded and joined with the rules (filter_by_join), full strings compared.
+writes it to an unlinked temporary file once and maps that. Rules and hosts are lists or
+tables; beyond the bound the same candidates are exploded and joined with them
+(filter_by_join), full strings compared, and the table never comes to the driver.
 
 Edge cases: a null url or one without "://" has an empty host and path and fits no
 rule; an empty path begins with no rule's path; the longest rule (code points of host
 and path) wins, then the longer host, then block before allow; an empty table gives an
-empty result; other columns are not read.
+empty result; other columns are not read. Null or empty rules and hosts of a table are
+left out; hosts are compared with A-Z in lower case.
 """
 
 from __future__ import annotations
 
 import mmap
 import tempfile
+import uuid
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import picked
+from .common import materialise, picked
 
-MAX_BYTES = 256 << 20
+MAX_BYTES = 64 << 20
+#: Bytes of the index for each rule besides its string, at most.
+ROW_BYTES = 32
+UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 #: The rules of the contract, host and path.
 RULES = [("allow", "com/"), ("block", "example.com/en/"), ("allow", "www.example.com/en/"), ("block", "net/es/"), ("block", "net/fr/")]
 #: Hosts the method itself blocks, with their subdomains: these names under three endings.
@@ -38,9 +45,13 @@ SPAM_NAMES = ("ads-track", "cheap-pills", "free-bets", "spam-farm", "casino-win"
 BLOCKED_HOSTS = [f"{name}.example.{end}" for name in SPAM_NAMES for end in ("com", "net", "org")]
 
 
+def lowered(host: str) -> str:
+    return host.translate({ord(c): c.lower() for c in UPPER})
+
+
 def split_rule(rule: str) -> tuple[str, str]:
     host, slash, path = rule.partition("/")
-    return host.lower(), slash + path
+    return lowered(host), slash + path
 
 
 def entries_of(rules: list[tuple[str, str]], hosts: list[str]) -> list[str]:
@@ -50,7 +61,7 @@ def entries_of(rules: list[tuple[str, str]], hosts: list[str]) -> list[str]:
         host, path = split_rule(rule)
         if best.get(f"r\n{host}\n{path}") != "block":
             best[f"r\n{host}\n{path}"] = verdict
-    best |= {f"h\n{h.lower()}\n": "block" for h in hosts}
+    best |= {f"h\n{lowered(h)}\n": "block" for h in hosts}
     return [f"{v}\n{k}" for k, v in best.items()]
 
 
@@ -104,7 +115,7 @@ def parts(url: str | None) -> tuple[str, str]:
     cut = min((i for i in map(rest.find, "/?#") if i >= 0), default=len(rest))
     path = rest[cut:]
     end = min((i for i in map(path.find, "?#") if i >= 0), default=len(path))
-    return "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in rest[:cut]), path[:end]
+    return lowered(rest[:cut]), path[:end]
 
 
 def suffix(host: str, labels: int) -> str | None:
@@ -122,17 +133,54 @@ def suffix_shapes(rules: list[tuple[str, str]]) -> list[tuple[int, int]]:
     return sorted({(split_rule(r)[0].count(".") + 1, len(split_rule(r)[1])) for _, r in rules})
 
 
-def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] = RULES, hosts: list[str] = BLOCKED_HOSTS, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
-    """page_id, host, path, rule, verdict of every page."""
+def rule_table(spark: SparkSession, rules: list[tuple[str, str]] | DataFrame, hosts: list[str] | DataFrame) -> DataFrame:
+    """verdict, rule_host, rule_path, plain of all rules (columns verdict, rule) and hosts (first column), one row each."""
+    kind = "verdict string, rule_host string, rule_path string, plain boolean"
+    if isinstance(rules, DataFrame):
+        r = rules.where("rule != ''").select("verdict", F.translate(F.substring_index("rule", "/", 1), UPPER, UPPER.lower()).alias("rule_host"), F.regexp_extract("rule", "(?s)/.*$", 0).alias("rule_path"), F.lit(False).alias("plain"))
+    else:
+        r = spark.createDataFrame([(v, *split_rule(x), False) for v, x in rules], kind)
+    if isinstance(hosts, DataFrame):
+        name = F.trim(F.col(f"`{hosts.columns[0]}`"))
+        h = hosts.where(name != "").select(F.lit("block").alias("verdict"), F.translate(name, UPPER, UPPER.lower()).alias("rule_host"), F.lit("").alias("rule_path"), F.lit(True).alias("plain"))
+    else:
+        h = spark.createDataFrame([("block", lowered(x), "", True) for x in hosts], kind)
+    return r.unionByName(h).groupBy("rule_host", "rule_path", "plain").agg(F.max("verdict").alias("verdict"))
+
+
+_OPEN: dict[str, DigestArray] = {}
+
+
+def opened(name: str, blob: Callable[[], bytes]) -> DigestArray:
+    """The mapped index of this worker process: one at a time, kept from task to task."""
+    if name not in _OPEN:
+        _OPEN.clear()
+        _OPEN[name] = DigestArray(blob())
+    return _OPEN[name]
+
+
+def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] | DataFrame = RULES, hosts: list[str] | DataFrame = BLOCKED_HOSTS, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
+    """page_id, host, path, rule, verdict of every page.
+
+    rules: (verdict, host with path) pairs, or a table with the columns verdict and rule.
+    hosts: hosts blocked where no rule fits, or a table with one a row, such as spark.read.text gives.
+    """
     spark, p = pages.sparkSession, picked(pages, page_id=id_col, url=url_col)
+    if isinstance(rules, DataFrame) or isinstance(hosts, DataFrame):
+        listed = materialise(rule_table(spark, rules, hosts), "rules")
+        n, chars = listed.agg(F.count(F.lit(1)), F.sum(F.octet_length("rule_host") + F.octet_length("rule_path"))).first()
+        if (chars or 0) + n * ROW_BYTES > MAX_BYTES:
+            return joined_with(p, listed)
+        rows = listed.collect()  # its size is checked
+        rules, hosts = [(r.verdict, r.rule_host + r.rule_path) for r in rows if not r.plain], [r.rule_host for r in rows if r.plain]
     blob = build_index(entries_of(rules, hosts))
     if len(blob) > MAX_BYTES:
         return filter_by_join(pages, rules, hosts, id_col, url_col)
-    index = spark.sparkContext.broadcast(blob)
+    index, name = spark.sparkContext.broadcast(blob), uuid.uuid4().hex
     shapes, host_labels = suffix_shapes(rules), sorted({h.count(".") + 1 for h in hosts})
 
     def run(batches):
-        array = DigestArray(index.value)
+        array = opened(name, lambda: index.value)
         for batch in batches:
             split = [parts(u) for u in batch.column(1).to_pylist()]
             wanted, owner = [], []
@@ -162,17 +210,17 @@ def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] = RULES, hosts: l
     return p.mapInArrow(run, f"page_id {kind}, host string, path string, rule string, verdict string")
 
 
-def filter_by_join(pages: DataFrame, rules: list[tuple[str, str]] | DataFrame, hosts: list[str], id_col: str = "page_id", url_col: str = "url") -> DataFrame:
-    """The same result for rule sets beyond the broadcast bound: exploded candidates, an equi-join, one best rule a page."""
-    spark = pages.sparkSession
-    p = picked(pages, page_id=id_col, url=url_col).withColumn("row", F.struct("page_id", "url"))
+def filter_by_join(pages: DataFrame, rules: list[tuple[str, str]] | DataFrame, hosts: list[str] | DataFrame, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
+    """The same result for rule sets beyond the broadcast bound."""
+    return joined_with(picked(pages, page_id=id_col, url=url_col), materialise(rule_table(pages.sparkSession, rules, hosts), "rules"))
+
+
+def joined_with(p: DataFrame, r: DataFrame) -> DataFrame:
+    """Exploded candidates, an equi-join with the rule table, one best rule a page; only the distinct shapes of rules come to the driver."""
     rest = F.when(F.col("url").contains("://"), F.expr("substr(url, instr(url, '://') + 3)"))
     p = p.withColumn("raw", F.coalesce(F.regexp_extract(rest, "(?s)^[^/?#]*", 0), F.lit(""))).withColumn("path", F.coalesce(F.regexp_extract(F.expr("substr(url, instr(url, '://') + 3 + char_length(raw))"), "(?s)^[^?#]*", 0), F.lit("")))
-    p = p.withColumn("host", F.translate("raw", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")).withColumn("path", F.when(F.col("url").contains("://"), F.col("path")).otherwise(""))
-    rows = [(v, *split_rule(r), False) for v, r in rules] + [("block", h.lower(), "", True) for h in hosts]
-    r = spark.createDataFrame(rows, "verdict string, rule_host string, rule_path string, plain boolean")
-    r = r.groupBy("rule_host", "rule_path", "plain").agg(F.max("verdict").alias("verdict"))
-    shapes = sorted({(len(h.split(".")), len(x), f) for _, h, x, f in rows})
+    p = p.withColumn("host", F.translate("raw", UPPER, UPPER.lower())).withColumn("path", F.when(F.col("url").contains("://"), F.col("path")).otherwise(""))
+    shapes = sorted(tuple(x) for x in r.select(F.size(F.split("rule_host", r"\.")), F.char_length("rule_path"), "plain").distinct().collect())
     shape = F.explode(F.array(*[F.struct(F.lit(a).alias("labels"), F.lit(b).alias("reach"), F.lit(c).alias("plain")) for a, b, c in shapes])) if shapes else None
     keys = ["page_id", "url", "host", "path"]
     if shape is None:

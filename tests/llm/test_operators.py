@@ -282,6 +282,27 @@ def test_urls(spark, sf01):
             assert have[i] == (host, path, rule, verdict or ("block" if listed else "allow")), u
 
 
+def test_urls_against_a_list_of_real_size(spark, sf01, monkeypatch):
+    hosts = [f"Site-{i}.example{i % 7}.{('com', 'net', 'org')[i % 3]}" for i in range(200_000)]
+    listed = spark.createDataFrame([(h,) for h in [*hosts, None, "", *hosts[:5]]], "value string")
+    rules = spark.createDataFrame([*url_filter.RULES, ("block", ""), ("block", None)], "verdict string, rule string")
+    urls = [f"http://{('', 'www.', 'a.b.', 'x')[i % 4]}site-{i * 41}.example{i * 41 % 7}.{('com', 'net', 'org')[(i * 41 + i % 2) % 3]}/de/{i}" for i in range(3_000)]
+    df = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    blocked = {url_filter.lowered(h) for h in hosts}
+    mapped = got(url_filter.filter_urls(df, rules, listed), "page_id", "rule", "verdict")
+    monkeypatch.setattr(url_filter, "MAX_BYTES", 1 << 20)
+    joined = got(url_filter.filter_urls(df, rules, listed), "page_id", "rule", "verdict")
+    verdicts = set()
+    for i, u in enumerate(urls):
+        host, _, rule, verdict = brute.url(u)
+        labels = host.split(".")
+        hit = any(".".join(labels[k:]) in blocked for k in range(len(labels)))
+        want = (rule, verdict or ("block" if hit else "allow"))
+        verdicts.add(want)
+        assert mapped[i] == joined[i] == want, u
+    assert verdicts >= {(None, "block"), (None, "allow"), ("com/", "allow")}
+
+
 def test_digest_array_confirms_strings():
     entries = url_filter.entries_of([("block", "a.com/")], ["b.com"])
     a = url_filter.DigestArray(url_filter.build_index(entries))
