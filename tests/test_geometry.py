@@ -224,3 +224,54 @@ def test_whole_pipeline_and_phases(spark, sf):
     assert v == pytest.approx(mesh.mesh_measures(m).first().volume)
     frags = raster.fragments(isosurface(store, D.SHIP_CUBE, 90, "mesh"), CAMERA)
     assert frags.groupBy("px", "py").agg(front_shade("depth", "shade").alias("s")).count() == local.count()
+
+
+def both_measures(spark, path):
+    """The row of mesh_measures_sphere on a folder with lineitem.parquet, by the engine and by SQL."""
+    import duckdb
+
+    from isospark.plans import catalog
+
+    con = duckdb.connect()
+    file = path / "lineitem.parquet"
+    con.execute(f"create view lineitem as select * from '{file / '*.parquet' if file.is_dir() else file}'")
+    want = con.sql(catalog.oracle_sql()["mesh_measures_sphere"])
+    row = catalog.queries()["mesh_measures_sphere"](spark, str(path)).first().asDict()
+    assert [row] == [dict(zip(want.columns, w)) for w in want.fetchall()]
+    return row
+
+
+def test_sphere_measures_come_from_the_lines(spark, sf01, tmp_path):
+    from pathlib import Path
+
+    r = both_measures(spark, Path(sf01))
+    assert r["open_edges"] == 0 and r["euler"] == 2
+    u = (np.arange(200) + 0.5) / 200
+    share = (np.multiply.outer(np.multiply.outer(4 * u * (1 - u), 4 * u * (1 - u)), 4 * u * (1 - u)) >= 0.25).mean()  # of even, independent lines
+    assert r["volume"] == pytest.approx(share * 2498 / 40 * 33 * 33, rel=0.03)
+    lines = D.table(spark, sf01, "lineitem")
+    lines.where("l_shipdate < '1998-01-01'").write.parquet(str(tmp_path / "early" / "lineitem.parquet"))
+    early = both_measures(spark, tmp_path / "early")
+    assert early["open_edges"] == 0 and early["euler"] == 2 and early["volume"] < 0.6 * r["volume"]
+    lines.limit(0).write.parquet(str(tmp_path / "none" / "lineitem.parquet"))
+    none = both_measures(spark, tmp_path / "none")
+    assert none["triangles"] == none["points"] == none["euler"] == 0 and none["area"] is none["volume"] is None
+
+
+def test_depths_equal_counted_pairs(spark, tmp_path):
+    rng = np.random.default_rng(5)
+    days = [-900, -45, -1, 0, 39, 40, 2599, 2600, 9000, *rng.integers(0, 2600, 200).tolist()]
+    rows = [(int(p), int(s), d) for d, p, s in zip(days, rng.integers(-70, 4000, len(days)), rng.integers(-70, 400, len(days)))]
+    odd = [(None, 1, 5), (1, None, 5), (1, 1, None), (None, None, None)]
+    lines = spark.createDataFrame(rows + odd + rows[:3], "l_partkey long, l_suppkey long, d int")
+    lines = lines.select("l_partkey", "l_suppkey", F.expr("cast(date_add(date '1995-01-01', d) as timestamp)").alias("l_shipdate"))
+    lines.write.parquet(str(tmp_path / "lineitem.parquet"))
+    bins = np.array([(min(64, max(0, d // 40)), p % 33, s % 33) for p, s, d in rows + rows[:3]])
+    got = D.ship_depth(spark, str(tmp_path)).collect()
+    assert len(got) == len({(r.x, r.y, r.z) for r in got}) == 66 * 34 * 34
+    for r in got:
+        at = np.array([r.x, r.y, r.z])
+        pairs = int((bins < at).all(1).sum()) * int((bins >= at).all(1).sum())
+        assert r.v == pytest.approx(64 * pairs / len(bins) ** 2, rel=1e-12)
+        assert r.v == 0 or (at > 0).all() and (at < (65, 33, 33)).all()
+    both_measures(spark, tmp_path)
